@@ -168,9 +168,11 @@ def _runs(ordered: np.ndarray) -> np.ndarray:
     return np.flatnonzero(np.concatenate(([True], ordered[1:] != ordered[:-1])))
 
 
-# Rows between the stages: (part int, kid long, doc_id long, payload binary). kid names a row's id and text together.
-_SCHEMA = pa.schema([("part", pa.int32()), ("kid", pa.int64()), ("doc_id", pa.int64()), ("payload", pa.binary())])
-_DDL = "part int, kid long, doc_id long, payload binary"
+# Rows between the stages: (part int, answer boolean, payload binary). An answer's payload holds values for documents
+# of one part, so what is shuffled is a few rows for each pair of tasks. kid names a row's id and text together.
+_SCHEMA = pa.schema([("part", pa.int32()), ("answer", pa.bool_()), ("payload", pa.binary())])
+_DDL = "part int, answer boolean, payload binary"
+_ANSWER = "kid long, doc_id long, payload binary"
 #: Bytes of texts that are worked on together.
 _GROUP = 8 << 20
 
@@ -193,8 +195,40 @@ def _out(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), _SCHEMA, strict=True)], schema=_SCHEMA)
 
 
+def _answers(kid: np.ndarray, doc: np.ndarray, values: np.ndarray, parts: int) -> list[tuple]:
+    """Rows of values (each of 8 or 16 bytes) for documents, a payload for each part of the documents."""
+    part = kid % parts
+    order = np.lexsort((doc, kid, part))
+    kid, doc, values, part = kid[order], doc[order], values[order], part[order]
+    out = []
+    begins = _runs(part)
+    for lo, hi in zip(begins.tolist(), [*begins[1:].tolist(), len(part)], strict=True):
+        k, d = kid[lo:hi], doc[lo:hi]
+        own = np.flatnonzero(np.concatenate(([True], (k[1:] != k[:-1]) | (d[1:] != d[:-1]))))
+        sizes = np.diff(np.append(own, hi - lo)) * values[0].nbytes
+        out.append((int(part[lo]), True, b"".join((len(own).to_bytes(8, "little"), k[own].tobytes(), d[own].tobytes(), sizes.tobytes(), values[lo:hi].tobytes()))))
+    return out
+
+
+def _by_document(batches):
+    """Answers of a part, as a row for each document: (kid, doc_id, payload)."""
+    found: dict[tuple[int, int], list[bytes]] = {}
+    for b in batches:
+        for payload in b.column(2).to_pylist():
+            n = int.from_bytes(payload[:8], "little")
+            kid, doc, size = (np.frombuffer(payload, np.int64, n, 8 + 8 * n * k).tolist() for k in range(3))
+            at = 8 + 24 * n
+            for k, d, z in zip(kid, doc, size, strict=True):
+                found.setdefault((k, d), []).append(payload[at : at + z])
+                at += z
+    rows = [(k, d, b"".join(v)) for (k, d), v in found.items()]
+    for k in range(0, len(rows), 2000):
+        ks, ds, vs = zip(*rows[k : k + 2000], strict=True)
+        yield pa.RecordBatch.from_arrays([pa.array(ks, pa.int64()), pa.array(ds, pa.int64()), pa.array(vs, pa.binary())], names=["kid", "doc_id", "payload"])
+
+
 def _marks(length: int, parts: int):
-    """Stage 1, per batch. A row with a doc_id is the answer for a document: marks known to be shared."""
+    """Stage 1, per batch: marks where their bits send them, and answers for those that the batch itself shares."""
 
     def run(batches):
         for rows in _groups(batches):
@@ -216,13 +250,7 @@ def _marks(length: int, parts: int):
             out = []
             several = np.repeat(np.maximum.reduceat(kid[who], begins) != np.minimum.reduceat(kid[who], begins), sizes)
             if several.any():
-                w, m = who[several], mark[several]
-                o = np.argsort(w, kind="stable")
-                w, m = w[o], m[o]
-                b = _runs(w)
-                for lo, hi in zip(b.tolist(), np.append(b[1:], len(w)).tolist(), strict=True):
-                    k = int(w[lo])
-                    out.append((int(kid[k] % parts), int(kid[k]), int(doc[k]), m[lo:hi].tobytes()))
+                out += _answers(kid[who[several]], doc[who[several]], mark[several], parts)
             one_mark, one_who = mark[begins], who[begins]
             part = (one_mark >> np.uint64(32)) % np.uint64(parts)
             o = np.lexsort((one_who, part))
@@ -233,50 +261,47 @@ def _marks(length: int, parts: int):
                 wb = _runs(w)
                 counts = np.diff(np.append(wb, len(w))).astype(np.uint32)
                 table = np.concatenate((np.array([len(wb)], np.int64).view(np.uint8), kid[w[wb]].view(np.uint8), doc[w[wb]].view(np.uint8), counts.view(np.uint8), one_mark[lo:hi].view(np.uint8)))
-                out.append((int(part[lo]), None, None, table.tobytes()))
+                out.append((int(part[lo]), False, table.tobytes()))
             for k in range(0, len(out), 2000):
                 yield _out(out[k : k + 2000])
 
     return run
 
 
-def _shared_marks(batches):
-    """Stage 1, per range of marks: those of more than one document, by document."""
-    kids, docs, marks = [], [], []
-    for b in batches:
-        for kid, doc, payload in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True):
-            if kid is not None:
-                yield _out([(0, kid, doc, payload)])
-                continue
-            n = int(np.frombuffer(payload, np.int64, 1)[0])
-            k = np.frombuffer(payload, np.int64, n, 8)
-            d = np.frombuffer(payload, np.int64, n, 8 + 8 * n)
-            c = np.frombuffer(payload, np.uint32, n, 8 + 16 * n)
-            kids.append(np.repeat(k, c))
-            docs.append(np.repeat(d, c))
-            marks.append(np.frombuffer(payload, np.uint64, -1, 8 + 20 * n))
-    if not marks:
-        return
-    kid, doc, mark = np.concatenate(kids), np.concatenate(docs), np.concatenate(marks)
-    shared = np.zeros(len(mark), bool)
-    for view in (mark >> np.uint64(8), mark & ~np.uint64(0xFF00)):  # anchor and left side, anchor and right side
-        order = np.argsort(view, kind="stable")
-        begins = _runs(view[order])
-        own = kid[order]
-        several = np.maximum.reduceat(own, begins) != np.minimum.reduceat(own, begins)
-        shared[order] |= np.repeat(several, np.diff(np.append(begins, len(own))))
-    kid, doc, mark = kid[shared], doc[shared], mark[shared]
-    if not len(kid):
-        return
-    order = np.argsort(kid, kind="stable")
-    kid, doc, mark = kid[order], doc[order], mark[order]
-    b = _runs(kid)
-    out = [(0, int(kid[lo]), int(doc[lo]), mark[lo:hi].tobytes()) for lo, hi in zip(b.tolist(), np.append(b[1:], len(kid)).tolist(), strict=True)]
-    for k in range(0, len(out), 2000):
-        yield _out(out[k : k + 2000])
-
-
-def _suffixes(length: int, splitters: np.ndarray):
+def _shared_marks(parts: int):
+    """Stage 1, per range of marks: answers for those of more than one document."""
+
+    def run(batches):
+        kids, docs, marks = [], [], []
+        for b in batches:
+            for answer, payload in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+                if answer:
+                    yield _out([(int.from_bytes(payload[8:16], "little", signed=True) % parts, True, payload)])
+                    continue
+                n = int.from_bytes(payload[:8], "little")
+                k = np.frombuffer(payload, np.int64, n, 8)
+                d = np.frombuffer(payload, np.int64, n, 8 + 8 * n)
+                c = np.frombuffer(payload, np.uint32, n, 8 + 16 * n)
+                kids.append(np.repeat(k, c))
+                docs.append(np.repeat(d, c))
+                marks.append(np.frombuffer(payload, np.uint64, -1, 8 + 20 * n))
+        if not marks:
+            return
+        kid, doc, mark = np.concatenate(kids), np.concatenate(docs), np.concatenate(marks)
+        shared = np.zeros(len(mark), bool)
+        for view in (mark >> np.uint64(8), mark & ~np.uint64(0xFF00)):  # anchor and left side, anchor and right side
+            order = np.argsort(view, kind="stable")
+            begins = _runs(view[order])
+            own = kid[order]
+            several = np.maximum.reduceat(own, begins) != np.minimum.reduceat(own, begins)
+            shared[order] |= np.repeat(several, np.diff(np.append(begins, len(own))))
+        if shared.any():
+            yield _out(_answers(kid[shared], doc[shared], mark[shared], parts))
+
+    return run
+
+
+def _suffixes(length: int, splitters: np.ndarray, parts: int):
     """Stage 2, per batch of (kid, doc_id, packed text, marks): suffixes at shared anchors, once for each context."""
     side = length - GRAM
 
@@ -284,12 +309,12 @@ def _suffixes(length: int, splitters: np.ndarray):
         unpack = zstandard.ZstdDecompressor()
         for rows in _groups(batches):
             right, left, most, least, kids, docs, places, leads = [], [], [], [], [], [], [], []
-            for kid, doc, packed, marks in rows:
+            for kid, doc, packed, marks in rows:  # marks: 8 bytes each
                 text = unpack.decompress(packed)
                 a = anchors(text, length)
                 if a is None:
                     continue
-                own = np.flatnonzero(np.isin(a.mark, np.concatenate([np.frombuffer(m, np.uint64) for m in marks])))
+                own = np.flatnonzero(np.isin(a.mark, np.frombuffer(marks, np.uint64)))
                 if not len(own):
                     continue
                 padded = np.frombuffer(bytes(side) + text + bytes(length), np.uint8)
@@ -319,12 +344,7 @@ def _suffixes(length: int, splitters: np.ndarray):
             gone = order[doc[order] > low]
             out = []
             if len(gone):
-                o = np.argsort(kid[gone], kind="stable")
-                gone = gone[o]
-                spans = np.stack((place[gone] - most[gone], place[gone] - least[gone] + length), 1)
-                b = _runs(kid[gone])
-                for lo, hi in zip(b.tolist(), np.append(b[1:], len(gone)).tolist(), strict=True):
-                    out.append((int(kid[gone[lo]] % (len(splitters) + 1)), int(kid[gone[lo]]), int(doc[gone[lo]]), merged(spans[lo:hi]).tobytes()))
+                out += _answers(kid[gone], doc[gone], np.stack((place[gone] - most[gone], place[gone] - least[gone] + length), 1), parts)
             # One place of each context and document stays.
             stay = order[doc[order] == low]
             part = np.searchsorted(splitters, lead[stay], side="right")
@@ -334,24 +354,24 @@ def _suffixes(length: int, splitters: np.ndarray):
             for lo, hi in zip(b.tolist(), np.append(b[1:], len(part)).tolist(), strict=True):
                 s = stay[lo:hi]
                 payload = b"".join((len(s).to_bytes(8, "little"), kid[s].tobytes(), doc[s].tobytes(), place[s].tobytes(), most[s].astype(np.uint8).tobytes(), least[s].astype(np.uint8).tobytes(), right[s].tobytes(), left[s].tobytes()))
-                out.append((int(part[lo]), None, None, zstandard.ZstdCompressor(level=1).compress(payload)))
+                out.append((int(part[lo]), False, zstandard.ZstdCompressor(level=1).compress(payload)))
             for k in range(0, len(out), 500):
                 yield _out(out[k : k + 500])
 
     return run
 
 
-def _spans(length: int):
-    """Stage 2, per range of leading bytes: stretches covered by a string of a smaller document."""
+def _spans(length: int, parts: int):
+    """Stage 2, per range of leading bytes: answers, the stretches covered by a string of a smaller document."""
     side = length - GRAM
 
     def run(batches):
         unpack = zstandard.ZstdDecompressor()
         cols: list[list[np.ndarray]] = [[] for _ in range(7)]
         for b in batches:
-            for own, doc_id, payload in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True):
-                if own is not None:
-                    yield _out([(0, own, doc_id, payload)])
+            for answer, payload in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+                if answer:
+                    yield _out([(int.from_bytes(payload[8:16], "little", signed=True) % parts, True, payload)])
                     continue
                 raw = unpack.decompress(payload)
                 n = int.from_bytes(raw[:8], "little")
@@ -369,15 +389,12 @@ def _spans(length: int):
         some = np.flatnonzero(hit.any(1))
         if not len(some):
             return
-        where, l = np.nonzero(hit[some])
-        start = place[some][where] - l
-        owner, own_doc = kid[some][where], doc[some][where]
-        o = np.lexsort((start, owner))
-        owner, own_doc, start = owner[o], own_doc[o], start[o]
-        b = _runs(owner)
-        out = [(0, int(owner[lo]), int(own_doc[lo]), merged(np.stack((start[lo:hi], start[lo:hi] + length), 1)).tobytes()) for lo, hi in zip(b.tolist(), np.append(b[1:], len(owner)).tolist(), strict=True)]
-        for k in range(0, len(out), 2000):
-            yield _out(out[k : k + 2000])
+        # The strings of a place that are covered, as stretches: runs of neighbouring starts are one.
+        edge = np.diff(np.pad(hit[some].astype(np.int8), ((0, 0), (1, 1))), axis=1)
+        where, low = np.nonzero(edge == 1)
+        _, high = np.nonzero(edge == -1)  # one past the farthest start to the left
+        spans = np.stack((place[some][where] - (high - 1), place[some][where] - low + length), 1)
+        yield _out(_answers(kid[some][where], doc[some][where], spans, parts))
 
     return run
 
@@ -390,7 +407,7 @@ def _packed(batches):
 
 
 def repeated_spans(docs: DataFrame, length: int = 50, parts: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(kid, doc_id, spans list of binary): stretches, as pairs of longs, of each document that are to go."""
+    """(kid, doc_id, spans binary): stretches, as pairs of longs, of each document that are to go."""
     if not 2 * GRAM <= length <= 255:
         raise ValueError("length is from 32 to 255")
     spark = docs.sparkSession
@@ -413,13 +430,15 @@ def repeated_spans(docs: DataFrame, length: int = 50, parts: int | None = None,
     cuts = sample.agg(F.percentile_approx("lead", [k / parts for k in range(1, parts)], 10_000)).first()[0] if parts > 1 else []
     splitters = np.unique(np.array(cuts or [], np.int64)).view(np.uint64) ^ np.uint64(1 << 63)
 
-    marked = rows.mapInArrow(_marks(length, parts), _DDL).repartitionById(parts, "part").mapInArrow(_shared_marks, _DDL)
-    marks = marked.groupBy("kid", "doc_id").agg(F.collect_list("payload").alias("marks")).join(copies.select("kid", "doc_id"), ["kid", "doc_id"], "left_anti")
+    marked = rows.mapInArrow(_marks(length, parts), _DDL).repartitionById(parts, "part").mapInArrow(_shared_marks(parts), _DDL)
+    marks = marked.repartitionById(parts, "part").mapInArrow(_by_document, _ANSWER).join(copies.select("kid", "doc_id"), ["kid", "doc_id"], "left_anti")
     texts = rows.mapInArrow(_packed, "kid long, doc_id long, text binary")
-    again = texts.join(marks, ["kid", "doc_id"]).select("kid", "doc_id", "text", "marks")
-    placed = again.mapInArrow(_suffixes(length, splitters), _DDL).repartitionById(len(splitters) + 1, "part").mapInArrow(_spans(length), _DDL).select("kid", "doc_id", "payload")
+    again = texts.join(marks, ["kid", "doc_id"]).select("kid", "doc_id", "text", "payload")
+    ranges = len(splitters) + 1
+    placed = again.mapInArrow(_suffixes(length, splitters, parts), _DDL)
+    spans = placed.repartitionById(max(ranges, parts), "part").mapInArrow(_spans(length, parts), _DDL).repartitionById(parts, "part").mapInArrow(_by_document, _ANSWER)
     whole = copies.select("kid", "doc_id", F.unhex(F.concat(F.lit("0" * 16), _little_endian("n"))).alias("payload"))
-    return materialize(placed.union(whole), "spans").groupBy("kid", "doc_id").agg(F.collect_list("payload").alias("spans"))
+    return materialize(spans.union(whole).withColumnRenamed("payload", "spans"), "spans")
 
 
 def _little_endian(column: str):
@@ -432,10 +451,10 @@ def keyed(docs: DataFrame, id_col: str, text_col: str, **more) -> DataFrame:
     return rows.withColumn("kid", F.xxhash64("doc_id", "text"))
 
 
-def _cut(text: bytes, spans: list[bytes] | None) -> tuple[bytes, np.ndarray]:
+def _cut(text: bytes, spans: bytes | None) -> tuple[bytes, np.ndarray]:
     if not spans:
         return text, np.zeros((0, 2), np.int64)
-    gone = merged(np.concatenate([np.frombuffer(s, np.int64).reshape(-1, 2) for s in spans]))
+    gone = merged(np.frombuffer(spans, np.int64).reshape(-1, 2))
     at, kept = 0, []
     for lo, hi in gone.tolist():
         kept.append(text[at:lo])
