@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import shutil
 import tempfile
 import uuid
@@ -13,6 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _OWN: dict[str, str] = {}
+_LIBC = ctypes.CDLL(None)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -60,5 +62,21 @@ def documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *
     )
 
 
+def trim() -> None:
+    """Gives memory that Python and Arrow no longer use back to the system: workers live on for the next task."""
+    pa.default_memory_pool().release_unused()
+    if (give := getattr(_LIBC, "malloc_trim", None)) is not None:
+        give(0)
+
+
+def slices(batches, rows: int = 500):
+    """The batches' rows, a few at a time, so that only these become Python objects."""
+    for b in batches:
+        for k in range(0, b.num_rows, rows):
+            yield b.slice(k, rows)
+        del b
+    trim()
+
+
 def batch(schema: pa.Schema, **columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(columns[f.name], type=f.type) for f in schema], schema=schema)

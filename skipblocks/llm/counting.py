@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from skipblocks.llm import wordpieces
-from skipblocks.llm.common import batch, documents
+from skipblocks.llm.common import batch, documents, slices
 
 CHUNK = 1 << 16
 OVERLAP = 256
@@ -107,7 +107,7 @@ def count_tokens(docs: DataFrame, tokenizer: str, limit: int = 512, chunk: int =
 
     def run(batches):
         counter = SentencepieceCounter(tokenizer) if tokenizer.endswith(".model") else BpeCounter(tokenizer, chunk, overlap)
-        for b in batches:
+        for b in slices(batches):
             ids, raw = b.column(0), b.column(1).to_pylist()
             texts = [t.decode() for t in raw]
             counts: list = [None] * len(texts)

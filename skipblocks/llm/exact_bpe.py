@@ -12,14 +12,13 @@ import json
 from array import array
 from functools import lru_cache
 from hashlib import sha256
-from itertools import islice
 
 import ahocorasick
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from skipblocks.llm import wordpieces
-from skipblocks.llm.common import batch, documents
+from skipblocks.llm.common import batch, documents, slices
 
 SCHEMA = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
 DDL = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
@@ -38,7 +37,7 @@ def byte_alphabet() -> dict[str, int]:
 
 
 class PrefixBpe:
-    def __init__(self, path: str, keep: int = 400_000):
+    def __init__(self, path: str, keep: int = 250_000):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         alphabet = byte_alphabet()
@@ -161,15 +160,12 @@ def encode_decode(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_
 
     def run(batches):
         bpe = codec(tokenizer)
-        for b in batches:
-            doc_ids, texts = b.column(0).to_pylist(), b.column(1).cast(pa.string()).to_pylist()
-            rest = iter(zip(doc_ids, texts, strict=True))
-            while some := list(islice(rest, 1000)):
-                rows = []
-                for doc_id, text in some:
-                    ids = bpe.encode(text)
-                    decoded = bpe.decode(ids)
-                    rows.append((doc_id, len(ids) // 4, sha256(ids).hexdigest(), sha256(decoded.encode()).hexdigest(), *((ids, decoded) if with_ids else ())))
-                yield batch(schema, **dict(zip(schema.names, zip(*rows, strict=True), strict=True)))
+        for b in slices(batches):
+            rows = []
+            for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).cast(pa.string()).to_pylist(), strict=True):
+                ids = bpe.encode(text)
+                decoded = bpe.decode(ids)
+                rows.append((doc_id, len(ids) // 4, sha256(ids).hexdigest(), sha256(decoded.encode()).hexdigest(), *((ids, decoded) if with_ids else ())))
+            yield batch(schema, **dict(zip(schema.names, zip(*rows, strict=True), strict=True)))
 
     return documents(docs, id_col, text_col).mapInArrow(run, DDL + (", ids binary, decoded string" if with_ids else ""))

@@ -18,13 +18,12 @@ import json
 import math
 from collections import Counter
 from dataclasses import dataclass
-from itertools import islice
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skipblocks.llm.common import documents, materialize
+from skipblocks.llm.common import documents, materialize, slices
 from skipblocks.llm.exact_bpe import byte_alphabet
 
 FREQUENT = 1 << 16
@@ -142,7 +141,7 @@ def _counted(batches):
             yield pa.RecordBatch.from_arrays([pa.array(some, pa.binary()), pa.array([train[w] for w in some], pa.int64()), pa.array([train[w] + rest[w] for w in some], pa.int64())], names=["word", "c", "c_all"])
 
     train, rest = Counter(), Counter()
-    for b in batches:
+    for b in slices(batches):
         for text, trains in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
             own = train if trains else rest
             own.update(text.lower().split())
@@ -220,25 +219,23 @@ def score_documents(docs: DataFrame, path: str, held_out=None, id_col: str = "do
         """A row for each text, and one for each rare word of it. The former's word is none, so it joins with nothing
         and, being its own, goes to any task."""
         get = known.value.get
-        for b in batches:
-            texts = iter(zip(*(c.to_pylist() for c in b.columns), strict=True))
-            while some := list(islice(texts, 200)):
-                out: list[tuple] = []
-                for rid, doc_id, text, held in some:
-                    own = text.lower().split()
-                    seen = Counter(own)
-                    seen[END] = 1
-                    hits, base, lattice = 0, 0.0, 0.0
-                    for w, k in seen.items():
-                        f = get(w)
-                        if f is None:
-                            out.append((rid, None, None, 0, 0, 0.0, 0.0, w, k))
-                        else:
-                            hits += k * f[0]
-                            base += k * f[1]
-                            lattice += k * f[2]
-                    out.append((rid, doc_id, held, len(own) + 1, hits, base, lattice, END + rid.to_bytes(8, "little", signed=True), 0))
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names=names)
+        for b in slices(batches, 200):
+            out: list[tuple] = []
+            for rid, doc_id, text, held in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                own = text.lower().split()
+                seen = Counter(own)
+                seen[END] = 1
+                hits, base, lattice = 0, 0.0, 0.0
+                for w, k in seen.items():
+                    f = get(w)
+                    if f is None:
+                        out.append((rid, None, None, 0, 0, 0.0, 0.0, w, k))
+                    else:
+                        hits += k * f[0]
+                        base += k * f[1]
+                        lattice += k * f[2]
+                out.append((rid, doc_id, held, len(own) + 1, hits, base, lattice, END + rid.to_bytes(8, "little", signed=True), 0))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names=names)
 
     names = [f.split()[0] for f in DDL.split(", ")]
     kinds = [pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.binary(), pa.int64()]

@@ -17,7 +17,7 @@ from functools import lru_cache
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from skipblocks.llm.common import batch, documents
+from skipblocks.llm.common import batch, documents, slices
 
 WORDS = re.compile(rb"[0-9a-z\x80-\xff]+")
 
@@ -143,7 +143,7 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
     def run(batches):
         rare = index()
-        for b in batches:
+        for b in slices(batches):
             rows = []
             for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 words = WORDS.findall(text.lower())

@@ -18,7 +18,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
 from skipblocks.llm import wordpieces
-from skipblocks.llm.common import batch, documents
+from skipblocks.llm.common import batch, documents, slices
 
 TIERS = (256, 512, 1024, 2048)
 #: Pieces that wait for packing in a task, at most.
@@ -137,14 +137,12 @@ def pack_documents(docs: DataFrame, tokenizer: str, end_id: int = 1, tiers: tupl
         def flush(out):
             return batch(SCHEMA, **dict(zip(SCHEMA.names, zip(*out, strict=True), strict=True)))
 
-        for b in batches:
-            ids, texts = b.column(0).to_pylist(), b.column(1).cast(pa.string()).to_pylist()
-            for k in range(0, len(ids), 500):
-                out: list[tuple] = []
-                for doc_id, own in zip(ids[k : k + 500], encoder.encode(texts[k : k + 500]), strict=True):
-                    rows(packer.add(doc_id, own + end), out)
-                if out:
-                    yield flush(out)
+        for b in slices(batches):
+            out: list[tuple] = []
+            for doc_id, own in zip(b.column(0).to_pylist(), encoder.encode(b.column(1).cast(pa.string()).to_pylist()), strict=True):
+                rows(packer.add(doc_id, own + end), out)
+            if out:
+                yield flush(out)
         out = []
         rows(packer.finish(), out)
         if out:

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skipblocks.llm.common import batch, documents
+from skipblocks.llm.common import batch, documents, slices
 
 SYMBOLS = b"#*$%&|<>"
 SPACES = b" \t\n\v\f\r"
@@ -162,7 +162,7 @@ def fit_on_labels(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, line
     some = marked.groupBy("doc_id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
 
     def features(batches):
-        for b in batches:
+        for b in slices(batches):
             x = [line_features(t[: lines * 4000])[0][:lines] for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array([f.astype(np.uint8).tobytes() for f in x], pa.binary())], names=["doc_id", "y", "x"])
 
@@ -180,7 +180,7 @@ def score_quality(docs: DataFrame, field: LineField, share: float = CONTENT_SHAR
     """
 
     def run(batches):
-        for b in batches:
+        for b in slices(batches):
             rows = []
             for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 words = text.split()
@@ -199,7 +199,7 @@ def keep_documents(docs: DataFrame, field: LineField, share: float = CONTENT_SHA
     columns = docs.columns
 
     def run(batches):
-        for b in batches:
+        for b in slices(batches):
             texts = b.column(b.num_columns - 1).to_pylist()
             keep = []
             for text in texts:

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skipblocks.llm.common import documents, materialize
+from skipblocks.llm.common import documents, materialize, slices
 from skipblocks.llm.graph import Forest, components
 
 SEED = 42
@@ -88,7 +88,7 @@ def fingerprints(docs: DataFrame, size: int = 3, id_col: str = "doc_id", text_co
     """(doc_id long, fp long); each distinct text of a batch is worked out once."""
 
     def run(batches):
-        for b in batches:
+        for b in slices(batches):
             known: dict[bytes, int] = {}
             fps = []
             for t in b.column(1).to_pylist():

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from skipblocks.llm import wordpieces
-from skipblocks.llm.common import batch, documents, filesystem, scratch_path
+from skipblocks.llm.common import batch, documents, filesystem, scratch_path, slices
 
 BLOCK = 1 << 16
 BITS_PER_KEY, PROBES = 10, 7
@@ -212,14 +212,12 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, end_id: int = 0, id
         fs, root = filesystem(path)
         own = f"{root}/shard-{where.partitionId():06d}-{where.taskAttemptId()}.sst"
         stream = writer = None
-        for b in batches:
-            ids, texts = b.column(0).to_pylist(), b.column(1).cast(pa.string()).to_pylist()
-            for k in range(0, len(ids), 500):
-                for doc_id, own_ids in zip(ids[k : k + 500], encoder.encode(texts[k : k + 500]), strict=True):
-                    if writer is None:
-                        stream = fs.open_output_stream(own)
-                        writer = Writer(stream, width)
-                    writer.add(key_of(doc_id), own_ids + end)
+        for b in slices(batches):
+            for doc_id, own_ids in zip(b.column(0).to_pylist(), encoder.encode(b.column(1).cast(pa.string()).to_pylist()), strict=True):
+                if writer is None:
+                    stream = fs.open_output_stream(own)
+                    writer = Writer(stream, width)
+                writer.add(key_of(doc_id), own_ids + end)
         if writer is not None:
             writer.finish()
             stream.close()

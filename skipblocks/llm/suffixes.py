@@ -26,7 +26,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skipblocks.llm.common import documents, materialize
+from skipblocks.llm.common import documents, materialize, slices, trim
 
 GRAM = 16
 SIDE = 17  # bytes beside an anchor's that a string shares on one side at least, if it is 50 long
@@ -174,13 +174,13 @@ _SCHEMA = pa.schema([("part", pa.int32()), ("answer", pa.bool_()), ("payload", p
 _DDL = "part int, answer boolean, payload binary"
 _ANSWER = "kid long, doc_id long, payload binary"
 #: Bytes of texts that are worked on together.
-_GROUP = 8 << 20
+_GROUP = 6 << 20
 
 
 def _groups(batches):
     """Rows of (kid, doc_id, text, ...) in groups of bounded size."""
     rows, held = [], 0
-    for b in batches:
+    for b in slices(batches, 200):
         for row in zip(*(c.to_pylist() for c in b.columns), strict=True):
             rows.append(row)
             held += len(row[2])
@@ -395,13 +395,15 @@ def _spans(length: int, parts: int):
         _, high = np.nonzero(edge == -1)  # one past the farthest start to the left
         spans = np.stack((place[some][where] - (high - 1), place[some][where] - low + length), 1)
         yield _out(_answers(kid[some][where], doc[some][where], spans, parts))
+        del kid, doc, place, most, least, right, left, hit
+        trim()
 
     return run
 
 
 def _packed(batches):
     squeeze = zstandard.ZstdCompressor(level=1)
-    for b in batches:
+    for b in slices(batches):
         texts = [squeeze.compress(t) for t in b.column(2).to_pylist()]
         yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(texts, pa.binary()), *b.columns[3:]], names=b.schema.names)
 
