@@ -118,7 +118,7 @@ for _name, _by in (("op_grouping_sets", "GROUPING SETS ((r_name, c_mktsegment),
 @query("op_pivot", "SELECT event_type, count(*) FILTER (user_id % 2 = 0) AS even, count(*) FILTER (user_id % 2 = 1) AS odd FROM events GROUP BY event_type")
 def pivot(spark, sf_dir):
     side = F.when(F.col("user_id") % 2 == 0, "even").otherwise("odd")
-    return load(spark, sf_dir, "events").withColumn("side", side).groupBy("event_type").pivot("side", ["even", "odd"]).agg(F.count("*")).na.fill(0)
+    return load(spark, sf_dir, "events").withColumn("side", side).groupBy("event_type").pivot("side", ["even", "odd"]).agg(F.count(F.lit(1))).na.fill(0)
 
 
 @query("op_unpivot", "SELECT l_returnflag, name, n FROM (SELECT l_returnflag, count(*) AS rows, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY l_returnflag) UNPIVOT (n FOR name IN (rows, suppliers))")
