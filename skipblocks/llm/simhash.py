@@ -10,6 +10,8 @@ whose distance fits are followed.
 
 from __future__ import annotations
 
+import math
+from functools import lru_cache
 from itertools import combinations
 
 import numpy as np
@@ -206,10 +208,114 @@ def near_duplicates(docs: DataFrame, size: int = 3, radius: int = RADIUS, id_col
     return prints.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one_of_each(docs: DataFrame, size: int, radius: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs, all columns, whose id is their component's smallest; of rows that repeat an id, one stays.
-    Rows with a null id stay: nothing says which of them is another's copy."""
-    found = near_duplicates(docs, size, radius, id_col, text_col)
-    gone = found.where("doc_id > component_id").select(F.col("doc_id").alias("_gone_id")).distinct()
-    kept = docs.join(gone, F.col(id_col).cast("long") == gone["_gone_id"], "left_anti")
-    return kept
+# Similarity of shingle sets from 64 bits alone is too coarse: at 0.8 almost ten bits differ, beyond any radius that
+# exact sharding can serve. So near copies are found with a wide fingerprint of the same kind, whose bits give shard
+# keys by samples, and whose distance estimates the similarity well.
+WIDE_BITS, DIMS = 1024, 1024
+BANDS, BAND_BITS = 96, 24
+
+
+def radius_for(similarity: float, bits: int = WIDE_BITS) -> int:
+    """Bits that differ, as expected, between two sets of that Jaccard similarity and of equal size."""
+    return round(bits * math.acos(min(1.0, 2 * similarity / (1 + similarity))) / math.pi)
+
+
+@lru_cache(2)
+def _planes(bits: int) -> np.ndarray:
+    return np.random.default_rng([SEED, bits]).standard_normal((DIMS, bits)).astype(np.float32)
+
+
+def wide_fingerprints(docs: DataFrame, size: int, bits: int = WIDE_BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id long, fp binary): signs of random projections of the set of shingles, each hashed to a signed place."""
+
+    def run(batches):
+        planes = _planes(bits)
+        for b in slices(batches):
+            x = np.zeros((b.num_rows, DIMS), np.float32)
+            for k, t in enumerate(b.column(1).to_pylist()):
+                h = np.unique(shingle_hashes(t.lower().split(), size))
+                x[k] = np.bincount((h % np.uint64(DIMS)).astype(np.int64), weights=1.0 - 2.0 * (h >> np.uint64(63)), minlength=DIMS)
+            packed = np.packbits(x @ planes > 0, axis=1)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([r.tobytes() for r in packed], pa.binary())], names=["doc_id", "fp"])
+
+    return documents(docs, id_col, text_col).mapInArrow(run, "doc_id long, fp binary")
+
+
+def _bands(bits: int, bands: int, band_bits: int):
+    """A key for each band: which one it is, and its sample of the bits."""
+    draw = np.random.default_rng([SEED, bits, bands])
+    places = np.array([draw.choice(bits, band_bits, replace=False) for _ in range(bands)])
+    powers = (1 << np.arange(band_bits, dtype=np.int64))[::-1]
+
+    def run(batches):
+        for b in slices(batches, 2000):
+            on = np.unpackbits(np.frombuffer(b"".join(b.column(1).to_pylist()), np.uint8).reshape(b.num_rows, -1), axis=1)
+            keys = (on[:, places].astype(np.int64) * powers).sum(2) + (np.arange(bands, dtype=np.int64) << band_bits)
+            rep = np.repeat(b.column(0).to_numpy(), bands)
+            yield pa.RecordBatch.from_arrays([pa.array(keys.ravel(), pa.int64()), pa.array(rep, pa.int64())], names=["key", "rep"])
+
+    return run
+
+
+def _shared_keys(batches):
+    """Of rows sorted by key, those whose key has another row; a run may go on in the next batch."""
+    last: tuple[np.ndarray, np.ndarray] = (np.zeros(0, np.int64), np.zeros(0, np.int64))
+    for b in batches:
+        key, rep = (np.concatenate((own, b.column(k).to_numpy())) for k, own in enumerate(last))
+        cut = int(np.searchsorted(key, key[-1])) if len(key) else 0
+        last = (key[cut:], rep[cut:])
+        yield _runs_of_two(key[:cut], rep[:cut])
+    yield _runs_of_two(*last)
+
+
+def _runs_of_two(key: np.ndarray, rep: np.ndarray) -> pa.RecordBatch:
+    same = key[1:] == key[:-1]
+    keep = np.concatenate((same, [False])) | np.concatenate(([False], same)) if len(key) else np.zeros(0, bool)
+    return pa.RecordBatch.from_arrays([pa.array(key[keep], pa.int64()), pa.array(rep[keep], pa.int64())], names=["key", "rep"])
+
+
+def _near(radius: int):
+    def run(batches):
+        forest, key, held = Forest(), None, []
+
+        def close():
+            tree = BkTree()
+            for rep, fp in held:
+                for k in tree.within(fp, radius):
+                    forest.union(rep, held[k][0])
+                tree.add(fp)
+
+        for b in batches:
+            for k, rep, fp in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if k != key:
+                    close()
+                    key, held = k, []
+                held.append((rep, int.from_bytes(fp, "big")))
+            if len(forest.up) > 500_000:
+                yield _edges(forest)
+                forest = Forest()
+        close()
+        yield _edges(forest)
+
+    return run
+
+
+def near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8, bits: int = WIDE_BITS, bands: int = BANDS, band_bits: int = BAND_BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, component_id): documents whose shingle sets are as similar as that, or more, by their fingerprints' bits,
+    and what these links reach. Texts without words are alike. Rows with a null id are left out; repeated rows give
+    repeated rows; an empty table gives none."""
+    prints = materialize(wide_fingerprints(docs, size, bits, id_col, text_col).where("doc_id is not null"), "prints")
+    firsts = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("rep")).select("rep", "fp"), "firsts")
+    dealt = firsts.mapInArrow(_bands(bits, bands, band_bits), "key long, rep long")
+    shared = dealt.repartition("key").sortWithinPartitions("key").mapInArrow(_shared_keys, "key long, rep long")
+    carried = shared.join(firsts, "rep").select("key", "rep", "fp").repartition("key").sortWithinPartitions("key", "rep")
+    joined = components(carried.mapInArrow(_near(radius_for(similarity, bits)), "a long, b long"))
+    named = firsts.join(joined, firsts["rep"] == joined["node"], "left").select("fp", F.coalesce("root", "rep").alias("component_id"))
+    return prints.join(named, "fp").select("doc_id", "component_id")
+
+
+def keep_one_of_each(docs: DataFrame, size: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of docs, all columns, whose id is their component's smallest. Rows with a null id stay: nothing says which
+    of them is another's copy."""
+    gone = near_copies(docs, size, similarity, id_col=id_col, text_col=text_col).where("doc_id > component_id").select(F.col("doc_id").alias("_gone_id")).distinct()
+    return docs.join(gone, F.col(id_col).cast("long") == gone["_gone_id"], "left_anti")
