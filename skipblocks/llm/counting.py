@@ -34,10 +34,7 @@ class BpeCounter:
         """Where each piece of a chunk ends, and the tokens up to there."""
         if self.encoder.plain(text):
             pieces = wordpieces.PIECES.findall(text)
-            if new := set(pieces).difference(self.encoder.known):
-                if len(self.encoder.known) + len(new) > self.encoder.keep:
-                    new = set(pieces)
-                self.encoder.learn(list(new))
+            self.encoder.ensure([pieces])
             get = self.encoder.known.__getitem__
             return list(accumulate(map(len, pieces))), list(accumulate(len(get(p)) // 4 for p in pieces))
         e = self.encoder.library.encode(text, add_special_tokens=False)

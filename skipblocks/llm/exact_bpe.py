@@ -24,23 +24,11 @@ SCHEMA = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha2
 DDL = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
-def byte_alphabet() -> dict[str, int]:
-    """The vocabulary file's printable stand-in for each byte: itself if printable, else the next free from 256 on."""
-    out, free = {}, 256
-    for b in range(256):
-        if 33 <= b <= 126 or 161 <= b <= 172 or 174 <= b <= 255:
-            out[chr(b)] = b
-        else:
-            out[chr(free)] = b
-            free += 1
-    return out
-
-
 class PrefixBpe:
     def __init__(self, path: str, keep: int = 250_000):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
-        alphabet = byte_alphabet()
+        alphabet = wordpieces.byte_alphabet()
         name = lambda s: bytes(alphabet[c] for c in s)
         vocab = {name(s): i for s, i in spec["model"]["vocab"].items()}
         self.added = {t["content"]: t["id"] for t in spec["added_tokens"]}

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from skipblocks.llm.common import documents, materialize, slices
-from skipblocks.llm.exact_bpe import byte_alphabet
+from skipblocks.llm.wordpieces import byte_alphabet
 
 FREQUENT = 1 << 16
 #: Stands for the end in word tables; no word holds it.

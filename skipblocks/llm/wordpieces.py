@@ -38,10 +38,26 @@ def segments(text: str, size: int = SEGMENT):
     yield text[at:]
 
 
+def byte_alphabet() -> dict[str, int]:
+    """The vocabulary file's printable stand-in for each byte: itself if printable, else the next free from 256 on."""
+    out, free = {}, 256
+    for b in range(256):
+        if 33 <= b <= 126 or 161 <= b <= 172 or 174 <= b <= 255:
+            out[chr(b)] = b
+        else:
+            out[chr(free)] = b
+            free += 1
+    return out
+
+
 class PieceEncoder:
-    """ids of texts as little-endian unsigned 32-bit bytes."""
+    """ids of texts as little-endian unsigned 32-bit bytes.
+
+    Pieces are kept in two generations: when the younger one is full it becomes the older, and what is met again comes
+    back from there. So the frequent pieces stay, and memory is bounded.
+    """
 
-    def __init__(self, path: str, keep: int = 250_000):
+    def __init__(self, path: str, keep: int = 300_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -50,28 +66,30 @@ class PieceEncoder:
         self.library.no_padding()
         with open(path, encoding="utf-8") as f:
             self.added = [t["content"] for t in json.load(f)["added_tokens"]]
+        self.model = self.library.model
+        self.letters = {b: c for c, b in byte_alphabet().items()}
         self.keep = keep
         self.known: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
 
     def plain(self, text: str) -> bool:
         return PLAIN.fullmatch(text) is not None and not any(a in text for a in self.added)
 
-    def learn(self, new: list[str]) -> None:
-        if len(self.known) + len(new) > self.keep:
-            self.known.clear()
-        for piece, e in zip(new, self.library.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            self.known[piece] = array("I", e.ids).tobytes()
+    def ensure(self, lists: list[list[str]]) -> None:
+        """Brings the pieces of these lists into the younger generation; the library's model encodes those not known."""
+        if len(self.known) > self.keep // 2:
+            self.older, self.known = self.known, {}
+        known, older, letters, tokenize = self.known, self.older, self.letters, self.model.tokenize
+        for piece in set().union(*lists).difference(known):
+            ids = older.get(piece)
+            known[piece] = array("I", [t.id for t in tokenize(piece.encode().decode("latin-1").translate(letters))]).tobytes() if ids is None else ids
 
     def whole(self, text: str) -> bytes:
         return array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes()
 
     def _parts(self, parts: list[str]) -> list[bytes]:
         lists = [PIECES.findall(p) for p in parts]
-        new = set().union(*lists).difference(self.known)
-        if new:
-            if len(self.known) + len(new) > self.keep:
-                new = set().union(*lists)
-            self.learn(list(new))
+        self.ensure(lists)
         get = self.known.__getitem__
         return [b"".join(map(get, pieces)) for pieces in lists]
 
