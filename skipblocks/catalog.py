@@ -9,7 +9,7 @@ from datetime import date, datetime
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skipblocks.features import WORD, FeatureSet, featurize, to_int
+from skipblocks.features import WORD, FeatureSet, featurize, to_int, to_words
 
 PACKED, TAIL, INVALID = "packed", "tail", "invalid"
 
@@ -48,9 +48,9 @@ class BlockCatalog:
         return sum(-(-len(self.features[b.version]) // 8) for b in self.blocks)
 
     def frame(self, spark: SparkSession) -> DataFrame:
-        """The catalog as a table; vectors of up to 63 features."""
-        rows = [(b.version, b.part_key, b.block_no, b.path, b.n_rows, b.n_bytes, b.union, json.dumps({c: [_plain(v) for v in r] for c, r in b.ranges.items()}), b.state) for b in self.blocks]
-        return spark.createDataFrame(rows, "version int, part_key string, block_no int, path string, n_rows long, n_bytes long, union_vec decimal(38,0), ranges string, state string")
+        """The catalog as a table; a vector is its words."""
+        rows = [(b.version, b.part_key, b.block_no, b.path, b.n_rows, b.n_bytes, to_words(b.union, len(self.features[b.version])), json.dumps({c: [_plain(v) for v in r] for c, r in b.ranges.items()}), b.state) for b in self.blocks]
+        return spark.createDataFrame(rows, "version int, part_key string, block_no int, path string, n_rows long, n_bytes long, union_vec array<long>, ranges string, state string")
 
     def save(self, spark: SparkSession, path: str) -> None:
         self.frame(spark).coalesce(1).write.mode("overwrite").parquet(path)
@@ -58,7 +58,7 @@ class BlockCatalog:
     @staticmethod
     def load(spark: SparkSession, path: str, features: dict[int, FeatureSet]) -> BlockCatalog:
         rows = spark.read.parquet(path).collect()  # a row for each block: fewer than a million at 100 TB
-        return BlockCatalog(features, [BlockRef(r.path, r.part_key, r.block_no, r.n_rows, r.n_bytes, int(r.union_vec), {c: tuple(map(_typed, v)) for c, v in json.loads(r.ranges).items()}, r.state, r.version) for r in rows])
+        return BlockCatalog(features, [BlockRef(r.path, r.part_key, r.block_no, r.n_rows, r.n_bytes, to_int(list(r.union_vec)), {c: tuple(map(_typed, v)) for c, v in json.loads(r.ranges).items()}, r.state, r.version) for r in rows])
 
     def invalidated(self, paths: set[str]) -> BlockCatalog:
         """Blocks whose vector is no longer known: all ones, no ranges, so nothing skips them."""
