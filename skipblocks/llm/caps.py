@@ -181,7 +181,7 @@ def near_vectors(vectors: DataFrame, threshold: float = THRESHOLD, id_col: str =
     dealt = carried.select("rep", "label", "n", "x", "filters", F.explode("live").alias("e")).withColumn("tiles", tiles).withColumn("own", F.pmod(F.xxhash64("rep"), F.col("tiles")).cast("int"))
     dealt = dealt.select("*", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)).alias("other"))
     keyed = dealt.select(
-        "label", F.col("e.f").alias("f"), F.least("own", "other").alias("t0"), F.greatest("own", "other").alias("t1"), F.when(F.col("own") > F.col("other"), 1).otherwise(0).alias("side"), "rep", "x", "filters", "n"
+        F.concat_ws(":", F.octet_length("x"), "label").alias("label"), F.col("e.f").alias("f"), F.least("own", "other").alias("t0"), F.greatest("own", "other").alias("t1"), F.when(F.col("own") > F.col("other"), 1).otherwise(0).alias("side"), "rep", "x", "filters", "n"
     )
     sorted_ = keyed.repartition("label", "f", "t0", "t1").sortWithinPartitions("label", "f", "t0", "t1")
     found = materialize(sorted_.mapInArrow(_pairs(threshold), "rep long, linked long, root long"), "links")

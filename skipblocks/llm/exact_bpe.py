@@ -25,7 +25,7 @@ DDL = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
 class PrefixBpe:
-    def __init__(self, path: str, keep: int = 250_000):
+    def __init__(self, path: str, keep: int = 300_000):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         alphabet = wordpieces.byte_alphabet()
@@ -55,7 +55,9 @@ class PrefixBpe:
         self.match.make_automaton()
         self.library = None
         self.path, self.keep = path, keep
-        self.known: dict[str, bytes] = {}
+        #: ids by piece in two generations, so that frequent pieces stay while memory is bounded.
+        self.known: dict[str | int, bytes] = {}
+        self.older: dict[str | int, bytes] = {}
         self._follows = lru_cache(1 << 18)(self._border)
         self._sound = lru_cache(None)(self._own_encoding)
 
@@ -122,9 +124,12 @@ class PrefixBpe:
         for p in self.pieces(text):
             ids = self.known.get(p)
             if ids is None:
-                if len(self.known) >= self.keep:
-                    self.known.clear()
-                ids = self.known[p] = self.encode_piece(p.encode()) if isinstance(p, str) else array("I", [p]).tobytes()
+                if len(self.known) >= self.keep // 2:
+                    self.older, self.known = self.known, {}
+                ids = self.older.get(p)
+                if ids is None:
+                    ids = self.encode_piece(p.encode()) if isinstance(p, str) else array("I", [p]).tobytes()
+                self.known[p] = ids
             out.append(ids)
         return b"".join(out)
 
