@@ -14,11 +14,11 @@ from __future__ import annotations
 
 import struct
 import zlib
-from array import array
 from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 from itertools import chain
 
+import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
@@ -88,7 +88,7 @@ class Writer:
     def add(self, key: bytes, ids: bytes) -> None:
         """ids: 4 bytes each."""
         n = len(ids) // 4
-        value = array("H", memoryview(ids).cast("I").tolist()).tobytes() if self.width == 2 else ids
+        value = np.frombuffer(ids, "<u4").astype("<u2").tobytes() if self.width == 2 else ids
         shared = 0
         if self.block:
             while shared < min(len(key), len(self.last)) and key[shared] == self.last[shared]:
@@ -170,7 +170,7 @@ class Reader:
             at += size
 
     def _widen(self, value: bytes) -> bytes:
-        return array("I", memoryview(value).cast("H").tolist()).tobytes() if self.width == 2 else value
+        return np.frombuffer(value, "<u2").astype("<u4").tobytes() if self.width == 2 else value
 
     def __iter__(self) -> Iterator[tuple[bytes, bytes]]:
         """All entries in key order; ids 4 bytes each."""
