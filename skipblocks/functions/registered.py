@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import BooleanType, IntegerType, StructType
 
 from skipblocks import objective
 from skipblocks.plans.blocking import _FIXED, _TOTAL, SIX, _w, assignment, fixed_blocks
@@ -12,7 +13,7 @@ from skipblocks.plans.registry import query
 from skipblocks.tables import load
 
 
-@pandas_udf("boolean")
+@pandas_udf(BooleanType())
 def even_bits(values: pd.Series) -> pd.Series:
     """Whether a number has an even count of set bits: a boolean function used as a filter literal."""
     return values.map(lambda v: bin(int(v)).count("1") % 2 == 0)
@@ -45,7 +46,7 @@ def udaf_layout_value(spark, sf_dir):
     return fixed_blocks(spark, sf_dir).groupBy("part_key").agg(layout_value_udaf(SIX.weights)("union_vec", "n_rows").alias("value"))
 
 
-@udtf(returnType="feature int, skips boolean")
+@udtf(returnType=StructType().add("feature", IntegerType()).add("skips", BooleanType()))
 class ExplainSkip:
     """A row for each feature of a block: whether it lets a query skip the block."""
 

@@ -8,6 +8,7 @@ from datetime import datetime
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
+from pyspark.sql.types import BooleanType
 
 from skipblocks import analyzer, layouts, workload
 from skipblocks import predicates as P
@@ -98,7 +99,7 @@ EVENT_ANSWERS = {
 }
 
 
-@pandas_udf("boolean")
+@pandas_udf(BooleanType())
 def large_even(value, props):
     import json
 
@@ -137,7 +138,7 @@ TEXT_FILTERS = {
 }
 
 
-@pandas_udf("boolean")
+@pandas_udf(BooleanType())
 def leans_up(embedding):
     return embedding.map(lambda v: float(v[0]) + float(v[1]) > 0.1)
 
