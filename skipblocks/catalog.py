@@ -5,6 +5,7 @@ from __future__ import annotations
 import json
 from dataclasses import dataclass, field, replace
 from datetime import date, datetime
+from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -37,8 +38,22 @@ def _typed(v):
 
 @dataclass
 class BlockCatalog:
+    """Upkeep makes a new catalog, so what plans ask for again is worked out once."""
+
     features: dict[int, FeatureSet]  # by version
     blocks: list[BlockRef]
+    coarse_ranges: dict = field(default_factory=dict, repr=False, compare=False)  # column -> each partition's range
+
+    @cached_property
+    def by_partition(self) -> dict[str, list[BlockRef]]:
+        out: dict[str, list[BlockRef]] = {}
+        for b in self.blocks:
+            out.setdefault(b.part_key, []).append(b)
+        return out
+
+    @cached_property
+    def n_rows(self) -> int:
+        return sum(b.n_rows for b in self.blocks)
 
     @property
     def current(self) -> FeatureSet:

@@ -68,15 +68,20 @@ class BlockedTable:
         return layout_value([(b.union, b.n_rows) for b in self.catalog.blocks], self.catalog.current.weights)
 
 
-def write_blocks(routed: DataFrame, root: str, columns: list[str], blocks: int, mode: str = "overwrite") -> None:
-    """Every block a folder of its own, written by the task that got it. routed: part_key, block_no, split, columns."""
+def write_blocks(routed: DataFrame, root: str, columns: list[str], blocks: int, mode: str = "overwrite", bloom_on: Sequence[str] = (), values: int = 0) -> None:
+    """Every block a folder of its own, written by the task that got it. routed: part_key, block_no, split, columns.
+    bloom_on: columns whose Bloom filters, for so many values, go into the files; scans by equality look into them.
+    Parquet leaves them out where a dictionary holds every value, which serves the same tests."""
     placed = routed.repartition(max(1, blocks), "part_key", "block_no", "split")
-    placed.select("part_key", F.concat_ws("-", "block_no", "split").alias("block_no"), *columns).write.mode(mode).partitionBy("part_key", "block_no").parquet(root)
+    writer = placed.select("part_key", F.concat_ws("-", "block_no", "split").alias("block_no"), *columns).write.mode(mode)
+    for c in bloom_on:
+        writer = writer.option(f"parquet.bloom.filter.enabled#{c}", "true").option(f"parquet.bloom.filter.expected.ndv#{c}", str(max(1, values)))
+    writer.partitionBy("part_key", "block_no").parquet(root)
 
 
-def feature_blocks(df: DataFrame, fs: FeatureSet, min_rows: int, coarse: str | None = None, part_key: Column | None = None, ranges_on: Sequence[str] = (), root: str | None = None, engine: str = "nearest", assignment=None, fold_leftover: bool = False) -> BlockedTable:
+def feature_blocks(df: DataFrame, fs: FeatureSet, min_rows: int, coarse: str | None = None, part_key: Column | None = None, ranges_on: Sequence[str] = (), root: str | None = None, engine: str = "nearest", assignment=None, fold_leftover: bool = False, bloom_on: Sequence[str] = ()) -> BlockedTable:
     """Featurise, reduce, cluster, route, write, describe. assignment: a function of (counts, weights, min_rows) in the
-    clustering's place."""
+    clustering's place. bloom_on: columns with Bloom filters in the block files, a tier of the scan itself."""
     spark = df.sparkSession
     root = root or fresh(spark, "blocks")
     key = part_key if part_key is not None else F.lit("all")
@@ -86,7 +91,7 @@ def feature_blocks(df: DataFrame, fs: FeatureSet, min_rows: int, coarse: str | N
     made = made.cache()  # a row for each distinct vector
     n_blocks = made.select("part_key", "block_no").distinct().count()
     routed = blockmap.route(rows, blockmap.build(made, min_rows), key)
-    write_blocks(routed, root, df.columns, min(n_blocks, 2000))
+    write_blocks(routed, root, df.columns, min(n_blocks, 2000), bloom_on=bloom_on, values=2 * min_rows)
     made.unpersist()
     return open_blocks(spark, root, df.schema, fs, min_rows, coarse, part_key, list(ranges_on))
 

@@ -81,3 +81,20 @@ def test_empty_table(spark):
     t = layouts.feature_blocks(df, FeatureSet((Feature(P.conjunction(P.eq("a", 1)), 1),)), 10)
     assert t.scan(P.conjunction(P.eq("a", 1))).count() == 0
     assert t.scan(P.conjunction(P.eq("a", 1), P.eq("a", 2))).count() == 0
+
+
+def test_bloom_filters_in_block_files(rows):
+    """Parquet leaves the filter out where a dictionary holds every value, so a column of distinct values is taken."""
+    sizes, q = {}, P.conjunction(P.eq("l_extendedprice", rows.agg({"l_extendedprice": "max"}).first()[0]))
+    for on in ((), ("l_extendedprice",)):
+        t = layouts.feature_blocks(rows, SIX, 400, "o_orderdate", year_key("o_orderdate"), RANGES, bloom_on=on)
+        sizes[on] = sum(b.n_bytes for b in t.catalog.blocks)
+        assert t.scan(q).count() == rows.where(q.to_column()).count() > 0
+    assert sizes[("l_extendedprice",)] > sizes[()]
+
+
+def test_plan_counts_each_block_once(table):
+    for q in workload.generate(2, 9):
+        p = table.plan(q.filter)
+        assert len(p.blocks) + sum(p.skipped.values()) == p.total_blocks == len(table.catalog.blocks)
+        assert p.total_rows == sum(b.n_rows for b in table.catalog.blocks)
