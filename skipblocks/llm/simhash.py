@@ -210,9 +210,38 @@ def near_duplicates(docs: DataFrame, size: int = 3, radius: int = RADIUS, id_col
 
 # Similarity of shingle sets from 64 bits alone is too coarse: at 0.8 almost ten bits differ, beyond any radius that
 # exact sharding can serve. So near copies are found with a wide fingerprint of the same kind, whose bits give shard
-# keys by samples, and whose distance estimates the similarity well.
+# keys by samples; in a shard a BK-tree proposes whose fingerprints are close enough, and the shingle sets themselves
+# decide. A node is a distinct text, by a hash of it.
 WIDE_BITS, DIMS = 1024, 1024
 BANDS, BAND_BITS = 96, 24
+#: The node of texts without words; such texts are alike.
+NO_WORDS = 0
+_MIX = [np.uint64(c) for c in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
+
+
+def shingle_set(text: bytes, size: int) -> np.ndarray:
+    """Sorted hashes of the distinct shingles, each mixed from its words' hashes; of fewer words than size, all are one."""
+    words = text.lower().split()
+    n = len(words)
+    if not n:
+        return np.zeros(0, np.uint64)
+    one = np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, n)
+    wide = min(size, n)
+    h = np.full(n - wide + 1, wide, np.uint64)
+    for k in range(wide):
+        h = (h ^ one[k : n - wide + 1 + k]) * _MIX[0]
+        h ^= h >> np.uint64(29)
+    h = (h ^ (h >> np.uint64(30))) * _MIX[1]
+    h = (h ^ (h >> np.uint64(27))) * _MIX[2]
+    return np.unique(h ^ (h >> np.uint64(31)))
+
+
+def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
+    """Whether two sorted sets' Jaccard similarity is as high; sets without members are alike."""
+    if min(len(a), len(b)) < similarity * max(len(a), len(b)):
+        return False
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both >= similarity * (len(a) + len(b) - both)
 
 
 def radius_for(similarity: float, bits: int = WIDE_BITS) -> int:
@@ -225,36 +254,40 @@ def _planes(bits: int) -> np.ndarray:
     return np.random.default_rng([SEED, bits]).standard_normal((DIMS, bits)).astype(np.float32)
 
 
-def wide_fingerprints(docs: DataFrame, size: int, bits: int = WIDE_BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id long, fp binary): signs of random projections of the set of shingles, each hashed to a signed place."""
+def _with_print(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return documents(docs, id_col, text_col).where("doc_id is not null").select("doc_id", F.xxhash64("text").alias("print"), "text")
+
+
+def wide_fingerprints(docs: DataFrame, size: int, bits: int = WIDE_BITS, bands: int = BANDS, band_bits: int = BAND_BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, print, node long, fp, keys binary): print is the text's hash, node the same or, without words, NO_WORDS;
+    fp the signs of random projections of the set of shingles, each hashed to a signed place; keys the shards'."""
 
     def run(batches):
         planes = _planes(bits)
+        draw = np.random.default_rng([SEED, bits, bands])
+        places = np.array([draw.choice(bits, band_bits, replace=False) for _ in range(bands)])
+        powers = (1 << np.arange(band_bits, dtype=np.int64))[::-1]
         for b in slices(batches):
             x = np.zeros((b.num_rows, DIMS), np.float32)
-            for k, t in enumerate(b.column(1).to_pylist()):
-                h = np.unique(shingle_hashes(t.lower().split(), size))
+            nodes = b.column(1).to_pylist()
+            for k, t in enumerate(b.column(2).to_pylist()):
+                h = shingle_set(t, size)
+                if not len(h):
+                    nodes[k] = NO_WORDS
                 x[k] = np.bincount((h % np.uint64(DIMS)).astype(np.int64), weights=1.0 - 2.0 * (h >> np.uint64(63)), minlength=DIMS)
-            packed = np.packbits(x @ planes > 0, axis=1)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([r.tobytes() for r in packed], pa.binary())], names=["doc_id", "fp"])
-
-    return documents(docs, id_col, text_col).mapInArrow(run, "doc_id long, fp binary")
+            on = x @ planes > 0
+            packed = np.packbits(on, axis=1)
+            keys = [((o[places] * powers).sum(1) + (np.arange(bands, dtype=np.int64) << band_bits)).tobytes() if n != NO_WORDS else b"" for o, n in zip(on, nodes, strict=True)]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(nodes, pa.int64()), pa.array([r.tobytes() for r in packed], pa.binary()), pa.array(keys, pa.binary())], names=["doc_id", "print", "node", "fp", "keys"])
 
+    return _with_print(docs, id_col, text_col).mapInArrow(run, "doc_id long, print long, node long, fp binary, keys binary")
 
-def _bands(bits: int, bands: int, band_bits: int):
-    """A key for each band: which one it is, and its sample of the bits."""
-    draw = np.random.default_rng([SEED, bits, bands])
-    places = np.array([draw.choice(bits, band_bits, replace=False) for _ in range(bands)])
-    powers = (1 << np.arange(band_bits, dtype=np.int64))[::-1]
 
-    def run(batches):
-        for b in slices(batches, 2000):
-            on = np.unpackbits(np.frombuffer(b"".join(b.column(1).to_pylist()), np.uint8).reshape(b.num_rows, -1), axis=1)
-            keys = (on[:, places].astype(np.int64) * powers).sum(2) + (np.arange(bands, dtype=np.int64) << band_bits)
-            rep = np.repeat(b.column(0).to_numpy(), bands)
-            yield pa.RecordBatch.from_arrays([pa.array(keys.ravel(), pa.int64()), pa.array(rep, pa.int64())], names=["key", "rep"])
-
-    return run
+def _spread(batches):
+    for b in slices(batches, 2000):
+        keys = [np.frombuffer(k, np.int64) for k in b.column(1).to_pylist()]
+        rep = np.repeat(b.column(0).to_numpy(), [len(k) for k in keys])
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys), pa.int64()), pa.array(rep, pa.int64())], names=["key", "rep"])
 
 
 def _shared_keys(batches):
@@ -274,44 +307,129 @@ def _runs_of_two(key: np.ndarray, rep: np.ndarray) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(key[keep], pa.int64()), pa.array(rep[keep], pa.int64())], names=["key", "rep"])
 
 
-def _near(radius: int):
-    def run(batches):
-        forest, key, held = Forest(), None, []
-
-        def close():
-            tree = BkTree()
-            for rep, fp in held:
-                for k in tree.within(fp, radius):
-                    forest.union(rep, held[k][0])
-                tree.add(fp)
+def _to_leaders(held: list, radius: int):
+    """Each member with a leader near enough, or else as a leader itself: no more pairs than members."""
+    tree, leaders = BkTree(), []
+    for rep, fp, _ in held:
+        near = tree.within(fp, radius)
+        if near:
+            yield rep, leaders[min(near, key=lambda k: (tree.nodes[k] ^ fp).bit_count())]
+        else:
+            tree.add(fp)
+            leaders.append(rep)
+
+
+def _across(held: list, radius: int):
+    """All near pairs of different groups: the members of all but the largest group look for others."""
+    sizes: dict[int, int] = {}
+    for _, _, group in held:
+        sizes[group] = sizes.get(group, 0) + 1
+    if len(sizes) < 2:
+        return
+    most = max(sizes, key=sizes.get)
+    tree = BkTree(fp for _, fp, _ in held)
+    for rep, fp, group in held:
+        if group != most:
+            for k in tree.within(fp, radius):
+                if held[k][2] != group:
+                    yield rep, held[k][0]
+
+
+def _proposed(radius: int, choose):
+    """Of rows (key, rep, fp, group) sorted by key: pairs (a, b), a > b, that choose takes from each shard."""
 
+    def run(batches):
+        key, held, out = None, [], set()
         for b in batches:
-            for k, rep, fp in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            for k, rep, fp, group in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 if k != key:
-                    close()
+                    out.update((max(p), min(p)) for p in choose(held, radius))
                     key, held = k, []
-                held.append((rep, int.from_bytes(fp, "big")))
-            if len(forest.up) > 500_000:
-                yield _edges(forest)
-                forest = Forest()
-        close()
-        yield _edges(forest)
+                    if len(out) > 100_000:
+                        yield _pairs(out)
+                        out = set()
+                held.append((rep, int.from_bytes(fp, "big"), group))
+        for p in choose(held, radius):
+            out.add((max(p), min(p)))
+            if len(out) > 100_000:
+                yield _pairs(out)
+                out = set()
+        yield _pairs(out)
 
     return run
 
 
-def near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8, bits: int = WIDE_BITS, bands: int = BANDS, band_bits: int = BAND_BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, component_id): documents whose shingle sets are as similar as that, or more, by their fingerprints' bits,
-    and what these links reach. Texts without words are alike. Rows with a null id are left out; repeated rows give
-    repeated rows; an empty table gives none."""
-    prints = materialize(wide_fingerprints(docs, size, bits, id_col, text_col).where("doc_id is not null"), "prints")
-    firsts = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("rep")).select("rep", "fp"), "firsts")
-    dealt = firsts.mapInArrow(_bands(bits, bands, band_bits), "key long, rep long")
+def _pairs(found) -> pa.RecordBatch:
+    found = list(found)
+    return pa.RecordBatch.from_arrays([pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], names=["a", "b"])
+
+
+def _verified(size: int, similarity: float, held: int = 64):
+    """Of rows (a, b, text of a, text of b) the pairs whose sets are as similar."""
+
+    def run(batches):
+        known: dict[int, np.ndarray] = {}
+
+        def shingles(node, text):
+            if node not in known:
+                while len(known) >= held:
+                    del known[next(iter(known))]
+                known[node] = shingle_set(text, size)
+            return known[node]
+
+        for b in slices(batches, 100):
+            rows = zip(*(c.to_pylist() for c in b.columns), strict=True)
+            yield _pairs([(x, y) for x, y, s, t in rows if alike(shingles(x, s), shingles(y, t), similarity)])
+
+    return run
+
+
+def _decided(pairs: DataFrame, texts: DataFrame, size: int, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose texts' shingle sets are as similar; only these pairs' texts are joined. texts: (node, text)."""
+    ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    own = materialize(texts.join(ends, "node", "left_semi").groupBy("node").agg(F.first("text").alias("text")), "texts")
+    two = pairs.join(own.select(F.col("node").alias("a"), F.col("text").alias("s")), "a").join(own.select(F.col("node").alias("b"), F.col("text").alias("t")), "b")
+    return materialize(two.select("a", "b", "s", "t").mapInArrow(_verified(size, similarity), "a long, b long"), "links")
+
+
+def _named_prints(docs: DataFrame, size: int, similarity: float, bits: int, bands: int, band_bits: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, print, node) for each row with an id, and (node, root) for nodes that a verified link touches.
+
+    A first round tries each member of a shard with one that leads it; a second one tries all pairs of a shard that are
+    near and that the first round's links have not put in one group, so a large group of copies costs few pairs.
+    """
+    prints = materialize(wide_fingerprints(docs, size, bits, bands, band_bits, id_col, text_col), "prints")
+    texts = _with_print(docs, id_col, text_col).select(F.col("print").alias("node"), "text")
+    firsts = materialize(prints.where(F.col("node") != NO_WORDS).groupBy("node").agg(F.first("fp").alias("fp"), F.first("keys").alias("keys")), "firsts")
+    dealt = firsts.select("node", "keys").mapInArrow(_spread, "key long, rep long")
     shared = dealt.repartition("key").sortWithinPartitions("key").mapInArrow(_shared_keys, "key long, rep long")
-    carried = shared.join(firsts, "rep").select("key", "rep", "fp").repartition("key").sortWithinPartitions("key", "rep")
-    joined = components(carried.mapInArrow(_near(radius_for(similarity, bits)), "a long, b long"))
-    named = firsts.join(joined, firsts["rep"] == joined["node"], "left").select("fp", F.coalesce("root", "rep").alias("component_id"))
-    return prints.join(named, "fp").select("doc_id", "component_id")
+    shared = materialize(shared, "shared")
+    radius = radius_for(similarity, bits)
+
+    def propose(group: DataFrame, choose) -> DataFrame:
+        rows = shared.join(group, F.col("rep") == F.col("node")).select("key", "rep", "fp", "group")
+        return rows.repartition("key").sortWithinPartitions("key", "rep").mapInArrow(_proposed(radius, choose), "a long, b long").distinct()
+
+    tried = materialize(propose(firsts.select("node", "fp", F.col("node").alias("group")), _to_leaders), "tried")
+    links = _decided(tried, texts, size, similarity)
+    joined = components(links)
+    group = firsts.select("node", "fp").join(joined, "node", "left").select("node", "fp", F.coalesce("root", "node").alias("group"))
+    more = materialize(propose(group, _across).join(tried, ["a", "b"], "left_anti"), "tried")
+    if more.limit(1).count():
+        found = _decided(more, texts, size, similarity)
+        if found.limit(1).count():
+            joined = components(links.union(found))
+    return prints.select("doc_id", "print", "node"), joined
+
+
+def near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8, bits: int = WIDE_BITS, bands: int = BANDS, band_bits: int = BAND_BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, component_id): documents whose shingle sets have that Jaccard similarity or more, verified, and what these
+    links reach. Texts without words are alike. Rows with a null id are left out; repeated rows give repeated rows, and
+    an id's different texts need not be in one component; an empty table gives none."""
+    prints, joined = _named_prints(docs, size, similarity, bits, bands, band_bits, id_col, text_col)
+    members = materialize(prints.join(joined, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root")), "members")
+    lowest = members.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    return members.join(lowest, "root").select("doc_id", "component_id")
 
 
 def keep_one_of_each(docs: DataFrame, size: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

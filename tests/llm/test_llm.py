@@ -259,6 +259,30 @@ def test_near_copies(spark):
     assert simhash.keep_one_of_each(spark.createDataFrame(rows, "doc_id long, text string")).count() == 30
 
 
+def shingles_of(text, size=5):
+    words = text.lower().split()
+    return {tuple(words[k : k + size]) for k in range(max(1, len(words) - size + 1))} if words else set()
+
+
+def alike_by_force(a, b, similarity=0.8):
+    a, b = shingles_of(a), shingles_of(b)
+    return len(a & b) >= similarity * len(a | b)
+
+
+def test_near_copies_are_verified(spark):
+    rng = random.Random(10)
+    rows = [(k, f"one short text {k}") for k in range(300)]
+    for k in range(1000, 1200, 2):  # pairs at and below 0.8: a tail of 40 to 60 words of 400 differs
+        own, tail = [f"{k}x{rng.getrandbits(40):x}" for _ in range(400)], 40 + k % 20 + rng.randrange(2)
+        rows += [(k, " ".join(own)), (k + 1, " ".join(own[:-tail] + [f"{k}other{x}" for x in range(tail)]))]
+    want = {i: i for i, _ in rows}
+    for k in range(300, len(rows), 2):
+        if alike_by_force(rows[k][1], rows[k + 1][1]):
+            want[rows[k + 1][0]] = None  # may be linked
+    got = {r.doc_id: r.component_id for r in simhash.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert all(got[i] == c for i, c in want.items() if c is not None) and sum(c is not None for c in want.values()) > 400
+
+
 def by_force(pairs, length=50):
     first = {}
     for i, t in pairs:
