@@ -209,11 +209,14 @@ def near_duplicates(docs: DataFrame, size: int = 3, radius: int = RADIUS, id_col
 
 
 # Similarity of shingle sets from 64 bits alone is too coarse: at 0.8 almost ten bits differ, beyond any radius that
-# exact sharding can serve. So near copies are found with a wide fingerprint of the same kind, whose bits give shard
-# keys by samples; in a shard a BK-tree proposes whose fingerprints are close enough, and the shingle sets themselves
-# decide. A node is a distinct text, by a hash of it.
+# exact sharding can serve. So near copies are found with a wide fingerprint of the same kind. Texts are dealt to shards
+# by the smallest hashes of their shingles; in a shard a BK-tree proposes whose fingerprints are close enough, with a
+# margin; and the shingle sets themselves decide. A node is a distinct text, by a hash of it.
 WIDE_BITS, DIMS = 1024, 1024
-BANDS, BAND_BITS = 96, 24
+#: Shard keys of a text, and smallest hashes in each: a pair at 0.8 shares none of them three times in a million.
+BANDS, BAND_HASHES = 24, 4
+#: Standard deviations of a pair's distance that the radius allows for.
+MARGIN = 5
 #: The node of texts without words; such texts are alike.
 NO_WORDS = 0
 _MIX = [np.uint64(c) for c in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
@@ -244,9 +247,13 @@ def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
     return both >= similarity * (len(a) + len(b) - both)
 
 
-def radius_for(similarity: float, bits: int = WIDE_BITS) -> int:
-    """Bits that differ, as expected, between two sets of that Jaccard similarity and of equal size."""
-    return round(bits * math.acos(min(1.0, 2 * similarity / (1 + similarity))) / math.pi)
+def radius_for(similarity: float, bits: int = WIDE_BITS, margin: float = MARGIN) -> int:
+    """Bits that differ between two sets of that Jaccard similarity and of equal size, as expected and with so many
+    standard deviations more: of the bits, and of the angle as hashing into places changes it."""
+    near = min(1.0, 2 * similarity / (1 + similarity))
+    share = math.acos(near) / math.pi
+    spread = math.hypot(math.sqrt(bits * share * (1 - share)), bits * math.sqrt((1 - near * near) / DIMS) / math.pi)
+    return math.ceil(bits * share + margin * spread)
 
 
 @lru_cache(2)
@@ -254,30 +261,46 @@ def _planes(bits: int) -> np.ndarray:
     return np.random.default_rng([SEED, bits]).standard_normal((DIMS, bits)).astype(np.float32)
 
 
+@lru_cache(4)
+def _factors(count: int) -> np.ndarray:
+    return np.random.default_rng([SEED, count]).integers(0, 1 << 63, (count, 2), np.uint64) * np.uint64(2) + np.uint64(1)
+
+
+def _band_keys(h: np.ndarray, bands: int, hashes: int) -> np.ndarray:
+    """A key for each band: its number and its smallest hashes, mixed."""
+    factors = _factors(bands * hashes)
+    low = np.full(bands * hashes, np.iinfo(np.uint64).max, np.uint64)
+    for k in range(0, len(h), 256):
+        part = (h[None, k : k + 256] ^ factors[:, :1]) * factors[:, 1:]
+        np.minimum(low, (part ^ (part >> np.uint64(32))).min(axis=1), out=low)
+    low = low.reshape(bands, hashes)
+    key = np.arange(1, bands + 1, dtype=np.uint64)
+    for k in range(hashes):
+        key = (key ^ low[:, k]) * _MIX[0]
+        key ^= key >> np.uint64(29)
+    return key
+
+
 def _with_print(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return documents(docs, id_col, text_col).where("doc_id is not null").select("doc_id", F.xxhash64("text").alias("print"), "text")
 
 
-def wide_fingerprints(docs: DataFrame, size: int, bits: int = WIDE_BITS, bands: int = BANDS, band_bits: int = BAND_BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def wide_fingerprints(docs: DataFrame, size: int, bits: int = WIDE_BITS, bands: int = BANDS, band_hashes: int = BAND_HASHES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, print, node long, fp, keys binary): print is the text's hash, node the same or, without words, NO_WORDS;
     fp the signs of random projections of the set of shingles, each hashed to a signed place; keys the shards'."""
 
     def run(batches):
         planes = _planes(bits)
-        draw = np.random.default_rng([SEED, bits, bands])
-        places = np.array([draw.choice(bits, band_bits, replace=False) for _ in range(bands)])
-        powers = (1 << np.arange(band_bits, dtype=np.int64))[::-1]
         for b in slices(batches):
             x = np.zeros((b.num_rows, DIMS), np.float32)
-            nodes = b.column(1).to_pylist()
+            nodes, keys = b.column(1).to_pylist(), []
             for k, t in enumerate(b.column(2).to_pylist()):
                 h = shingle_set(t, size)
                 if not len(h):
                     nodes[k] = NO_WORDS
                 x[k] = np.bincount((h % np.uint64(DIMS)).astype(np.int64), weights=1.0 - 2.0 * (h >> np.uint64(63)), minlength=DIMS)
-            on = x @ planes > 0
-            packed = np.packbits(on, axis=1)
-            keys = [((o[places] * powers).sum(1) + (np.arange(bands, dtype=np.int64) << band_bits)).tobytes() if n != NO_WORDS else b"" for o, n in zip(on, nodes, strict=True)]
+                keys.append(_band_keys(h, bands, band_hashes).tobytes() if len(h) else b"")
+            packed = np.packbits(x @ planes > 0, axis=1)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(nodes, pa.int64()), pa.array([r.tobytes() for r in packed], pa.binary()), pa.array(keys, pa.binary())], names=["doc_id", "print", "node", "fp", "keys"])
 
     return _with_print(docs, id_col, text_col).mapInArrow(run, "doc_id long, print long, node long, fp binary, keys binary")
@@ -392,13 +415,13 @@ def _decided(pairs: DataFrame, texts: DataFrame, size: int, similarity: float) -
     return materialize(two.select("a", "b", "s", "t").mapInArrow(_verified(size, similarity), "a long, b long"), "links")
 
 
-def _named_prints(docs: DataFrame, size: int, similarity: float, bits: int, bands: int, band_bits: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
+def _named_prints(docs: DataFrame, size: int, similarity: float, bits: int, bands: int, band_hashes: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
     """(doc_id, print, node) for each row with an id, and (node, root) for nodes that a verified link touches.
 
     A first round tries each member of a shard with one that leads it; a second one tries all pairs of a shard that are
     near and that the first round's links have not put in one group, so a large group of copies costs few pairs.
     """
-    prints = materialize(wide_fingerprints(docs, size, bits, bands, band_bits, id_col, text_col), "prints")
+    prints = materialize(wide_fingerprints(docs, size, bits, bands, band_hashes, id_col, text_col), "prints")
     texts = _with_print(docs, id_col, text_col).select(F.col("print").alias("node"), "text")
     firsts = materialize(prints.where(F.col("node") != NO_WORDS).groupBy("node").agg(F.first("fp").alias("fp"), F.first("keys").alias("keys")), "firsts")
     dealt = firsts.select("node", "keys").mapInArrow(_spread, "key long, rep long")
@@ -422,11 +445,11 @@ def _named_prints(docs: DataFrame, size: int, similarity: float, bits: int, band
     return prints.select("doc_id", "print", "node"), joined
 
 
-def near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8, bits: int = WIDE_BITS, bands: int = BANDS, band_bits: int = BAND_BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8, bits: int = WIDE_BITS, bands: int = BANDS, band_hashes: int = BAND_HASHES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, component_id): documents whose shingle sets have that Jaccard similarity or more, verified, and what these
     links reach. Texts without words are alike. Rows with a null id are left out; repeated rows give repeated rows, and
     an id's different texts need not be in one component; an empty table gives none."""
-    prints, joined = _named_prints(docs, size, similarity, bits, bands, band_bits, id_col, text_col)
+    prints, joined = _named_prints(docs, size, similarity, bits, bands, band_hashes, id_col, text_col)
     members = materialize(prints.join(joined, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root")), "members")
     lowest = members.groupBy("root").agg(F.min("doc_id").alias("component_id"))
     return members.join(lowest, "root").select("doc_id", "component_id")

@@ -283,6 +283,57 @@ def test_near_copies_are_verified(spark):
     assert all(got[i] == c for i, c in want.items() if c is not None) and sum(c is not None for c in want.values()) > 400
 
 
+def groups_by_force(rows):
+    """Component (smallest id) of each of rows (id, text), ids unique."""
+    forest = graph.Forest()
+    for k, (i, s) in enumerate(rows):
+        for j, t in rows[:k]:
+            if alike_by_force(s, t):
+                forest.union(i, j)
+    return {i: forest.root(i) for i, _ in rows}
+
+
+def isolated_pairs(rng, n_words=400, sames=range(70, 95)):
+    """Pairs alone in their words, whose similarities lie about 0.8; the second differs by its tail, so exactly so many shingles."""
+    rows = []
+    for same in sames:
+        for again in range(8):
+            k, at = len(rows), f"{same}x{again}x"
+            own = [f"{at}{rng.getrandbits(40):x}" for _ in range(n_words)]
+            keep = round(n_words * 2 * (same / 100) / (1 + same / 100))
+            rows += [(k, " ".join(own)), (k + 1, " ".join(own[:keep] + [f"{at}other{x}" for x in range(n_words - keep)]))]
+    return rows
+
+
+def test_near_copies_at_the_threshold(spark):
+    rows = isolated_pairs(random.Random(11), sames=range(75, 88))
+    rows += [(5000 + k, f"one short text {k}") for k in range(300)]  # one shingle each, none another's copy
+    want = {}
+    for k in range(0, len(rows) - 300, 2):
+        (i, s), (j, t) = rows[k], rows[k + 1]
+        want[i], want[j] = i, i if alike_by_force(s, t) else j
+    want |= {i: i for i, _ in rows[-300:]}
+    assert 0 < sum(i != c for i, c in want.items()) < (len(rows) - 300) // 2
+    got = {r.doc_id: r.component_id for r in simhash.near_copies(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).collect()}
+    assert got == want
+
+
+def test_near_copies_against_brute_force(spark):
+    rng = random.Random(12)
+    rows = []
+    for _ in range(12):  # groups that edits of edits hold together, or not
+        own = [f"w{rng.randrange(3000)}" for _ in range(rng.choice((4, 8, 30, 120, 300)))]
+        for _ in range(12):
+            other = list(own)
+            for _ in range(rng.randrange(max(2, len(own) // 20))):
+                other[rng.randrange(len(other))] = f"w{rng.randrange(3000)}"
+            rows.append((len(rows), " ".join(other)))
+            own = rng.choice((own, other))
+    rows += [(1000, ""), (1001, " \n"), (1002, None), (1003, "one"), (1004, "One "), (1005, "two")]
+    got = {r.doc_id: r.component_id for r in simhash.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == groups_by_force([(i, t or "") for i, t in rows])
+
+
 def by_force(pairs, length=50):
     first = {}
     for i, t in pairs:
