@@ -445,18 +445,34 @@ def _named_prints(docs: DataFrame, size: int, similarity: float, bits: int, band
     return prints.select("doc_id", "print", "node"), joined
 
 
+def _members(docs: DataFrame, *args) -> DataFrame:
+    """(doc_id, print, component_id, component_print): the row that stands for the component, the one with the smallest
+    id and, of these, the smallest print."""
+    prints, joined = _named_prints(docs, *args)
+    members = materialize(prints.join(joined, "node", "left").select("doc_id", "print", F.coalesce("root", "node").alias("root")), "members")
+    lowest = members.groupBy("root").agg(F.min(F.struct("doc_id", "print")).alias("low"))
+    return members.join(lowest, "root").select("doc_id", "print", F.col("low.doc_id").alias("component_id"), F.col("low.print").alias("component_print"))
+
+
 def near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8, bits: int = WIDE_BITS, bands: int = BANDS, band_hashes: int = BAND_HASHES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, component_id): documents whose shingle sets have that Jaccard similarity or more, verified, and what these
     links reach. Texts without words are alike. Rows with a null id are left out; repeated rows give repeated rows, and
     an id's different texts need not be in one component; an empty table gives none."""
-    prints, joined = _named_prints(docs, size, similarity, bits, bands, band_hashes, id_col, text_col)
-    members = materialize(prints.join(joined, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root")), "members")
-    lowest = members.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    return members.join(lowest, "root").select("doc_id", "component_id")
+    return _members(docs, size, similarity, bits, bands, band_hashes, id_col, text_col).select("doc_id", "component_id")
 
 
 def keep_one_of_each(docs: DataFrame, size: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs, all columns, whose id is their component's smallest. Rows with a null id stay: nothing says which
-    of them is another's copy."""
-    gone = near_copies(docs, size, similarity, id_col=id_col, text_col=text_col).where("doc_id > component_id").select(F.col("doc_id").alias("_gone_id")).distinct()
-    return docs.join(gone, F.col(id_col).cast("long") == gone["_gone_id"], "left_anti")
+    """The rows of docs, all columns, that stand for their component: smallest id and, of its texts, the smallest hash.
+    Of rows that repeat both id and text one stays. Rows with a null id stay: nothing says which of them is another's copy."""
+    members = materialize(_members(docs, size, similarity, WIDE_BITS, BANDS, BAND_HASHES, id_col, text_col), "members")
+    mark = lambda rows: rows.select(F.col("doc_id").alias("_own_id"), F.col("print").alias("_own_print"))
+    gone = mark(members.where("doc_id <> component_id or print <> component_print")).distinct()
+    own = [F.col(id_col).cast("long") == F.col("_own_id"), F.xxhash64(F.coalesce(F.col(text_col).cast("string").cast("binary"), F.lit(b""))) == F.col("_own_print")]
+    kept = docs.join(gone, own, "left_anti")
+    stay = members.where("doc_id = component_id and print = component_print")
+    again = materialize(mark(stay.groupBy("doc_id", "print").count().where("count > 1")), "again")
+    if again.limit(1).count() == 0:
+        return kept
+    rows = kept.join(again, own)
+    one = rows.groupBy("_own_id", "_own_print").agg(*[F.first(F.struct(*[F.col(f"`{c}`") for c in docs.columns])).alias("_row")])
+    return kept.join(again, own, "left_anti").union(one.select("_row.*"))

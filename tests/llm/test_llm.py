@@ -334,6 +334,13 @@ def test_near_copies_against_brute_force(spark):
     assert got == groups_by_force([(i, t or "") for i, t in rows])
 
 
+def test_near_copies_of_repeated_ids(spark):
+    a, b = (" ".join(f"{x}{k}" for k in range(100)) for x in "ab")
+    rows = [(5, a), (5, b), (1, a + " more"), (7, "alone here"), (7, "alone here"), (None, a), (None, a)]
+    got = simhash.keep_one_of_each(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted(map(tuple, got), key=key) == sorted([(5, b), (1, a + " more"), (7, "alone here"), (None, a), (None, a)], key=key)
+
+
 def by_force(pairs, length=50):
     first = {}
     for i, t in pairs:
