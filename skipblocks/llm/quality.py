@@ -22,7 +22,7 @@ SPACES = b" \t\n\v\f\r"
 _NO_SYMBOLS = SYMBOLS
 _NOT_CHARS = SPACES + bytes(range(0x80, 0xC0))  # white space, and bytes that continue a code point
 WINDOW = 8
-#: Labelled documents the field is fitted on, at most, and lines of each.
+#: Labelled documents the field is fitted on, at most. Longer ones than so many lines train it by a sample of all lines.
 SAMPLE, SAMPLE_LINES = 2000, 64
 CONTENT_SHARE = 0.5
 
@@ -89,6 +89,15 @@ def line_features(text: bytes) -> tuple[np.ndarray, np.ndarray]:
     return np.array(rows, np.float64).reshape(-1, N_FEATURES), np.array(sizes, np.int64)
 
 
+def sampled_lines(features: np.ndarray, lines: int) -> np.ndarray:
+    """At most so many lines' features, in order: the whole text's, or those whose numbers hash lowest."""
+    if len(features) <= lines:
+        return features
+    h = np.arange(1, len(features) + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    return features[np.sort(np.argsort(h ^ (h >> np.uint64(32)), kind="stable")[:lines])]
+
+
 @dataclass(frozen=True)
 class LineField:
     """weights: features by label (0 boilerplate, 1 content); steps: from label to label."""
@@ -157,17 +166,19 @@ def fit(sequences: list[tuple[np.ndarray, int]], rounds: int = 60, rate: float =
 
 
 def fit_on_labels(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, lines: int = SAMPLE_LINES, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> LineField:
-    """Fits the field on labelled documents, those with the smallest hashes of their ids, at most ``sample``."""
+    """Fits the field on labelled documents, those with the smallest hashes of their ids, at most ``sample`` ids and, where
+    ids repeat, twice as many rows, those with the smallest hashes of id and features. Of each at most ``lines`` lines, taken by hash from the whole text."""
     marked = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label_col).cast("int").alias("y")).where("doc_id is not null and y in (0, 1)")
     some = marked.groupBy("doc_id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
 
     def features(batches):
         for b in slices(batches):
-            x = [line_features(t[: lines * 4000])[0][:lines] for t in b.column(1).to_pylist()]
+            x = [sampled_lines(line_features(t)[0], lines) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array([f.astype(np.uint8).tobytes() for f in x], pa.binary())], names=["doc_id", "y", "x"])
 
     joined = documents(docs, id_col, text_col).join(F.broadcast(some), "doc_id").select("doc_id", "text", "y")
-    rows = joined.mapInArrow(features, "doc_id long, y int, x binary").limit(2 * sample).collect()  # bounded: sample x lines x features bytes
+    found = joined.mapInArrow(features, "doc_id long, y int, x binary")
+    rows = found.orderBy(F.xxhash64("doc_id", "x"), "doc_id", "x").limit(2 * sample).collect()  # bounded: sample x lines x features bytes
     return fit([(np.frombuffer(r.x, np.uint8).reshape(-1, N_FEATURES).astype(np.float64), r.y) for r in sorted(rows, key=lambda r: (r.doc_id, r.x))])
 
 

@@ -205,6 +205,32 @@ def test_line_field_viterbi_and_accuracy(spark):
     assert quality.keep_documents(docs, field).count() == sum(k for k, _ in kept.values())
 
 
+def test_line_field_learns_from_whole_texts(spark):
+    good = "The house stood by the river and nobody had lived there since the war."
+    junk = "BUY | NOW | CHEAP | ### | $$$ | WIN !!!"
+    rows = [(k, "\n".join([good] * 100 + [junk] * (100 * (k % 2)))) for k in range(40)]
+    rows += [(100 + k, "x" * 300_000 + "\n" + "\n".join([junk] * 3)) for k in range(2)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 2 == 0 and i < 100)) for i, _ in rows], "doc_id long, quality int")
+    field = quality.fit_on_labels(docs, labels)
+    assert field.content_share(junk.encode()) == 0.0 and field.content_share(good.encode()) == 1.0
+    lines = np.arange(1000.0)[:, None]
+    some = quality.sampled_lines(lines, 64)[:, 0]
+    assert len(some) == 64 and (np.diff(some) > 0).all() and some[0] < 100 and some[-1] > 900
+    assert (quality.sampled_lines(lines[:64], 64) == lines[:64]).all()
+
+
+def test_line_field_of_repeated_ids(spark):
+    rng = random.Random(13)
+    rows = [(k % 4, " ".join(rng.choice(("A", "b#", "c.", "|", "longer")) for _ in range(rng.randint(1, 30)))) for k in range(200)]
+    labels = spark.createDataFrame([(k, k % 2) for k in range(4)], "doc_id long, quality int")
+    fields = []
+    for n in (1, 7):
+        rng.shuffle(rows)
+        fields.append(quality.fit_on_labels(spark.createDataFrame(rows, "doc_id long, text string").repartition(n), labels, sample=4))
+    assert (fields[0].weights == fields[1].weights).all() and (fields[0].steps == fields[1].steps).all()
+
+
 def test_simhash(docs, pairs, empty):
     got = sorted(map(tuple, simhash.near_duplicates(docs).collect()), key=key)
     fps = [simhash.fingerprint(t.encode()) for _, t in pairs]
