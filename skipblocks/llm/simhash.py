@@ -11,7 +11,7 @@ whose distance fits are followed.
 from __future__ import annotations
 
 import math
-from functools import lru_cache
+from functools import lru_cache, partial
 from itertools import combinations
 
 import numpy as np
@@ -217,6 +217,8 @@ WIDE_BITS, DIMS = 1024, 1024
 BANDS, BAND_HASHES = 24, 4
 #: Standard deviations of a pair's distance that the radius allows for.
 MARGIN = 5
+#: Bits that say which places a text's shingles fall on.
+PLACES = 2048
 #: The node of texts without words; such texts are alike.
 NO_WORDS = 0
 _MIX = [np.uint64(c) for c in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
@@ -247,6 +249,19 @@ def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
     return both >= similarity * (len(a) + len(b) - both)
 
 
+def _places(h: np.ndarray) -> bytes:
+    """The number of shingles and a bit for each place that one falls on."""
+    on = np.zeros(PLACES, np.uint8)
+    on[(h >> np.uint64(20)) % np.uint64(PLACES)] = 1
+    return len(h).to_bytes(8, "big") + np.packbits(on).tobytes()
+
+
+def _may_be_alike(a: tuple[int, int], b: tuple[int, int], similarity: float) -> bool:
+    """From sizes and places: a place that the other lacks has a shingle that it lacks, so no alike pair is refused."""
+    both = min(a[0] - (a[1] & ~b[1]).bit_count(), b[0] - (b[1] & ~a[1]).bit_count())
+    return both >= similarity * (a[0] + b[0] - both)
+
+
 def radius_for(similarity: float, bits: int = WIDE_BITS, margin: float = MARGIN) -> int:
     """Bits that differ between two sets of that Jaccard similarity and of equal size, as expected and with so many
     standard deviations more: of the bits, and of the angle as hashing into places changes it."""
@@ -286,24 +301,25 @@ def _with_print(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def wide_fingerprints(docs: DataFrame, size: int, bits: int = WIDE_BITS, bands: int = BANDS, band_hashes: int = BAND_HASHES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, print, node long, fp, keys binary): print is the text's hash, node the same or, without words, NO_WORDS;
+    """(doc_id, print, node long, fp, keys, places binary): print is the text's hash, node the same or, without words, NO_WORDS;
     fp the signs of random projections of the set of shingles, each hashed to a signed place; keys the shards'."""
 
     def run(batches):
         planes = _planes(bits)
         for b in slices(batches):
             x = np.zeros((b.num_rows, DIMS), np.float32)
-            nodes, keys = b.column(1).to_pylist(), []
+            nodes, keys, places = b.column(1).to_pylist(), [], []
             for k, t in enumerate(b.column(2).to_pylist()):
                 h = shingle_set(t, size)
                 if not len(h):
                     nodes[k] = NO_WORDS
                 x[k] = np.bincount((h % np.uint64(DIMS)).astype(np.int64), weights=1.0 - 2.0 * (h >> np.uint64(63)), minlength=DIMS)
+                places.append(_places(h))
                 keys.append(_band_keys(h, bands, band_hashes).tobytes() if len(h) else b"")
             packed = np.packbits(x @ planes > 0, axis=1)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(nodes, pa.int64()), pa.array([r.tobytes() for r in packed], pa.binary()), pa.array(keys, pa.binary())], names=["doc_id", "print", "node", "fp", "keys"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(nodes, pa.int64()), pa.array([r.tobytes() for r in packed], pa.binary()), pa.array(keys, pa.binary()), pa.array(places, pa.binary())], names=["doc_id", "print", "node", "fp", "keys", "places"])
 
-    return _with_print(docs, id_col, text_col).mapInArrow(run, "doc_id long, print long, node long, fp binary, keys binary")
+    return _with_print(docs, id_col, text_col).mapInArrow(run, "doc_id long, print long, node long, fp binary, keys binary, places binary")
 
 
 def _spread(batches):
@@ -331,117 +347,141 @@ def _runs_of_two(key: np.ndarray, rep: np.ndarray) -> pa.RecordBatch:
 
 
 def _to_leaders(held: list, radius: int):
-    """Each member with a leader near enough, or else as a leader itself: no more pairs than members."""
+    """(member, leader, distance): each member with a leader near enough, or else it is a leader itself."""
     tree, leaders = BkTree(), []
-    for rep, fp, _ in held:
+    for rep, fp, *_ in held:
         near = tree.within(fp, radius)
         if near:
-            yield rep, leaders[min(near, key=lambda k: (tree.nodes[k] ^ fp).bit_count())]
+            d, k = min(((tree.nodes[k] ^ fp).bit_count(), k) for k in near)
+            yield rep, leaders[k], d
         else:
             tree.add(fp)
             leaders.append(rep)
 
 
-def _across(held: list, radius: int):
-    """All near pairs of different groups: the members of all but the largest group look for others."""
+def _across(held: list, radius: int, similarity: float = 0.0):
+    """All near pairs of different groups that may be alike: the members of all but the largest group look for others."""
     sizes: dict[int, int] = {}
-    for _, _, group in held:
+    for _, _, group, _ in held:
         sizes[group] = sizes.get(group, 0) + 1
     if len(sizes) < 2:
         return
     most = max(sizes, key=sizes.get)
-    tree = BkTree(fp for _, fp, _ in held)
-    for rep, fp, group in held:
+    tree = BkTree(fp for _, fp, *_ in held)
+    for rep, fp, group, places in held:
         if group != most:
             for k in tree.within(fp, radius):
-                if held[k][2] != group:
-                    yield rep, held[k][0]
+                if held[k][2] != group and (places is None or _may_be_alike(places, held[k][3], similarity)):
+                    yield rep, held[k][0], (tree.nodes[k] ^ fp).bit_count()
+
+
+def _nearest_across(held: list, radius: int):
+    """Of these pairs the nearest of each member that looks."""
+    best: dict[int, tuple[int, int]] = {}
+    for rep, other, d in _across(held, radius):
+        best[rep] = min(best.get(rep, (d, other)), (d, other))
+    for rep, (d, other) in best.items():
+        yield rep, other, d
 
 
 def _proposed(radius: int, choose):
-    """Of rows (key, rep, fp, group) sorted by key: pairs (a, b), a > b, that choose takes from each shard."""
+    """Of rows (key, rep, fp, group, places) sorted by key: pairs (x, y, d) that choose takes from each shard."""
 
     def run(batches):
         key, held, out = None, [], set()
+
+        def packed():
+            found = list(out)
+            out.clear()
+            return pa.RecordBatch.from_arrays([pa.array([p[k] for p in found], pa.int64()) for k in range(3)], names=["x", "y", "d"])
+
         for b in batches:
-            for k, rep, fp, group in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            for k, rep, fp, group, places in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 if k != key:
-                    out.update((max(p), min(p)) for p in choose(held, radius))
+                    for p in choose(held, radius):
+                        out.add(p)
+                        if len(out) > 100_000:
+                            yield packed()
                     key, held = k, []
-                    if len(out) > 100_000:
-                        yield _pairs(out)
-                        out = set()
-                held.append((rep, int.from_bytes(fp, "big"), group))
+                held.append((rep, int.from_bytes(fp, "big"), group, places and (int.from_bytes(places[:8], "big"), int.from_bytes(places[8:], "big"))))
         for p in choose(held, radius):
-            out.add((max(p), min(p)))
+            out.add(p)
             if len(out) > 100_000:
-                yield _pairs(out)
-                out = set()
-        yield _pairs(out)
+                yield packed()
+        yield packed()
 
     return run
 
 
-def _pairs(found) -> pa.RecordBatch:
-    found = list(found)
-    return pa.RecordBatch.from_arrays([pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], names=["a", "b"])
-
-
-def _verified(size: int, similarity: float, held: int = 64):
-    """Of rows (a, b, text of a, text of b) the pairs whose sets are as similar."""
+def _verified(size: int, similarity: float):
+    """Of rows (a, b, node, text) sorted by a and b, node one of them: the pairs whose sets are as similar."""
 
     def run(batches):
-        known: dict[int, np.ndarray] = {}
+        pair, held = None, {}
 
-        def shingles(node, text):
-            if node not in known:
-                while len(known) >= held:
-                    del known[next(iter(known))]
-                known[node] = shingle_set(text, size)
-            return known[node]
+        def good():
+            return len(held) == 2 and alike(*(shingle_set(t, size) for t in held.values()), similarity)
 
-        for b in slices(batches, 100):
-            rows = zip(*(c.to_pylist() for c in b.columns), strict=True)
-            yield _pairs([(x, y) for x, y, s, t in rows if alike(shingles(x, s), shingles(y, t), similarity)])
+        for b in slices(batches):
+            out = []
+            for x, y, node, text in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if (x, y) != pair:
+                    if good():
+                        out.append(pair)
+                    pair, held = (x, y), {}
+                held[node] = text
+            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in range(2)], names=["a", "b"])
+        last = [pair] if good() else []
+        yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in last], pa.int64()) for k in range(2)], names=["a", "b"])
 
     return run
 
 
-def _decided(pairs: DataFrame, texts: DataFrame, size: int, similarity: float) -> DataFrame:
-    """The pairs (a, b) whose texts' shingle sets are as similar; only these pairs' texts are joined. texts: (node, text)."""
-    ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-    own = materialize(texts.join(ends, "node", "left_semi").groupBy("node").agg(F.first("text").alias("text")), "texts")
-    two = pairs.join(own.select(F.col("node").alias("a"), F.col("text").alias("s")), "a").join(own.select(F.col("node").alias("b"), F.col("text").alias("t")), "b")
-    return materialize(two.select("a", "b", "s", "t").mapInArrow(_verified(size, similarity), "a long, b long"), "links")
+def _decided(pairs: DataFrame, texts: DataFrame, firsts: DataFrame, size: int, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose texts' shingle sets are as similar; only these pairs' texts are sent, one row's for a node.
+    texts: (doc_id, node, text)."""
+    ends = pairs.select("a", "b", F.col("a").alias("node")).union(pairs.select("a", "b", F.col("b").alias("node")))
+    ends = materialize(ends.join(firsts.select("node", "doc_id"), "node"), "ends")
+    rows = texts.join(ends, ["node", "doc_id"]).select("a", "b", "node", "text")
+    return materialize(rows.repartition("a", "b").sortWithinPartitions("a", "b").mapInArrow(_verified(size, similarity), "a long, b long"), "links")
 
 
 def _named_prints(docs: DataFrame, size: int, similarity: float, bits: int, bands: int, band_hashes: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
     """(doc_id, print, node) for each row with an id, and (node, root) for nodes that a verified link touches.
 
-    A first round tries each member of a shard with one that leads it; a second one tries all pairs of a shard that are
-    near and that the first round's links have not put in one group, so a large group of copies costs few pairs.
+    A first round tries each text with the nearest that leads one of its shards; a second one with its nearest in another
+    group than those links made; the last one tries all near pairs of a shard that are not in one group by then, so a
+    large group of copies costs few pairs.
     """
     prints = materialize(wide_fingerprints(docs, size, bits, bands, band_hashes, id_col, text_col), "prints")
-    texts = _with_print(docs, id_col, text_col).select(F.col("print").alias("node"), "text")
-    firsts = materialize(prints.where(F.col("node") != NO_WORDS).groupBy("node").agg(F.first("fp").alias("fp"), F.first("keys").alias("keys")), "firsts")
+    texts = _with_print(docs, id_col, text_col).withColumnRenamed("print", "node")
+    firsts = materialize(prints.where(F.col("node") != NO_WORDS).groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("fp").alias("fp"), F.first("keys").alias("keys"), F.first("places").alias("places")), "firsts")
     dealt = firsts.select("node", "keys").mapInArrow(_spread, "key long, rep long")
     shared = dealt.repartition("key").sortWithinPartitions("key").mapInArrow(_shared_keys, "key long, rep long")
     shared = materialize(shared, "shared")
     radius = radius_for(similarity, bits)
 
-    def propose(group: DataFrame, choose) -> DataFrame:
-        rows = shared.join(group, F.col("rep") == F.col("node")).select("key", "rep", "fp", "group")
-        return rows.repartition("key").sortWithinPartitions("key", "rep").mapInArrow(_proposed(radius, choose), "a long, b long").distinct()
-
-    tried = materialize(propose(firsts.select("node", "fp", F.col("node").alias("group")), _to_leaders), "tried")
-    links = _decided(tried, texts, size, similarity)
-    joined = components(links)
-    group = firsts.select("node", "fp").join(joined, "node", "left").select("node", "fp", F.coalesce("root", "node").alias("group"))
-    more = materialize(propose(group, _across).join(tried, ["a", "b"], "left_anti"), "tried")
-    if more.limit(1).count():
-        found = _decided(more, texts, size, similarity)
-        if found.limit(1).count():
-            joined = components(links.union(found))
+    def propose(group: DataFrame, choose, nearest: bool) -> DataFrame:
+        rows = shared.join(group, F.col("rep") == F.col("node")).select("key", "rep", "fp", "group", F.lit(None).cast("binary").alias("places") if nearest else "places")
+        found = rows.repartition("key").sortWithinPartitions("key", "rep").mapInArrow(_proposed(radius, choose), "x long, y long, d long")
+        if nearest:
+            found = found.groupBy("x").agg(F.min(F.struct("d", "y")).alias("m")).select("x", F.col("m.y").alias("y"))
+        return found.select(F.greatest("x", "y").alias("a"), F.least("x", "y").alias("b")).distinct()
+
+    group = firsts.select("node", "fp", "places", F.col("node").alias("group"))
+    tried = links = joined = None
+    for choose, nearest in ((_to_leaders, True), (_nearest_across, True), (partial(_across, similarity=similarity), False)):
+        pairs = propose(group, choose, nearest)
+        pairs = materialize(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"), "tried")
+        tried = pairs if tried is None else tried.union(pairs)
+        if joined is not None and pairs.limit(1).count() == 0:
+            continue
+        found = _decided(pairs, texts, firsts, size, similarity)
+        if joined is not None and found.limit(1).count() == 0:
+            continue
+        links = found if links is None else links.union(found)
+        joined = components(links)
+        group = firsts.select("node", "fp", "places").join(joined, "node", "left").select("node", "fp", "places", F.coalesce("root", "node").alias("group"))
     return prints.select("doc_id", "print", "node"), joined
 
 
