@@ -4,9 +4,12 @@ from __future__ import annotations
 
 import atexit
 import ctypes
+import gc
+import re
 import shutil
 import tempfile
 import uuid
+import weakref
 
 import pyarrow as pa
 from pyarrow import fs as pafs
@@ -14,6 +17,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _OWN: dict[str, str] = {}
+#: Where tables of ``materialize`` lie.
+_PLACES: weakref.WeakKeyDictionary[DataFrame, str] = weakref.WeakKeyDictionary()
 _LIBC = ctypes.CDLL(None)
 
 
@@ -22,10 +27,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; one of our own only where the session names none."""
+    """The folder that driver and executors share; one of our own only in a local session that names none."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     app = spark.sparkContext.applicationId
     if app not in _OWN:
         _OWN[app] = tempfile.mkdtemp(prefix="shared-")
@@ -41,7 +48,21 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     """Cut lineage with a table in the shared folder, so a lost executor costs no recomputation of what led here."""
     path = scratch_path(df.sparkSession, label)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    _PLACES[out] = path
+    return out
+
+
+def discard(spark: SparkSession, *tables: DataFrame) -> None:
+    """Deletes tables of ``materialize`` that nothing will read again, and lets Spark drop the shuffle files of jobs that
+    have ended, which it keeps until the driver happens to collect its garbage."""
+    for t in tables:
+        path = _PLACES.pop(t, None)
+        if path is not None:
+            where = spark._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+    gc.collect()
+    spark._jvm.System.gc()
 
 
 def filesystem(uri: str) -> tuple[pafs.FileSystem, str]:

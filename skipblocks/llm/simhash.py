@@ -17,10 +17,11 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+import zstandard
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from skipblocks.llm.common import documents, materialize, slices
+from skipblocks.llm.common import discard, documents, materialize, slices
 from skipblocks.llm.graph import Forest, components
 
 SEED = 42
@@ -133,13 +134,21 @@ def _dealt(rows: DataFrame, radius: int) -> DataFrame:
     return rows.mapInArrow(run, "fp long, shared long").withColumn("key", F.col("fp").bitwiseAND(F.col("shared")))
 
 
+def _close(shared: int, radius: int) -> bool:
+    """Whether all values that agree on these bits lie within the radius."""
+    return 64 - (int(shared) & MASK).bit_count() <= radius
+
+
 def _linked(radius: int):
     def run(batches):
-        """Rows come sorted by shard; a shard is at most as large as the bound."""
+        """Rows come sorted by shard; a shard is at most as large as the bound, or all of it lies within the radius."""
         forest, shard, values = Forest(), None, []
 
         def close():
-            if len(values) > 1:
+            if values and _close(shard[0], radius):
+                for v in values[1:]:
+                    forest.union(v, values[0])
+            elif len(values) > 1:
                 tree = BkTree(v & MASK for v in values)
                 for k, v in enumerate(values):
                     for j in tree.within(v & MASK, radius):
@@ -157,6 +166,9 @@ def _linked(radius: int):
                     close()
                     shard, values = own, []
                 values += fp[lo:hi].tolist()
+                if len(values) > 10_000 and _close(shared[lo], radius):
+                    close()
+                    values = values[:1]
             if len(forest.up) > 500_000:
                 yield _edges(forest)
                 forest = Forest()
@@ -171,19 +183,39 @@ def _edges(forest: Forest) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array([forest.root(x) for x in nodes], pa.int64())], names=["a", "b"])
 
 
-def links(distinct: DataFrame, radius: int = RADIUS, shard: int = SHARD) -> DataFrame:
-    """Edges (a, b) that span the components of distinct fingerprints (fp) linked within the radius."""
+def _shards(entries: DataFrame, most: int) -> DataFrame:
+    """entries (key, rep, ...) with their shard. A key with more rows than ``most`` is dealt to tiles of about that many,
+    and each pair of tiles is a shard of its own, so that any two of its rows meet in one and no task holds them all."""
+    sizes = entries.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > most)
+    sized = entries.join(sizes, "key", "left")
+    tiles = F.coalesce(F.ceil(F.col("n") / most), F.lit(1)).cast("int")
+    own = F.pmod(F.xxhash64("rep"), tiles).cast("int")
+    meets = F.explode(F.transform(F.sequence(F.lit(0), tiles - 1), lambda o: F.least(o, own) * tiles + F.greatest(o, own)))
+    rest = [c for c in entries.columns if c != "key"]
+    return sized.select("key", meets.alias("tile"), *rest).select(F.when(F.col("tile") == 0, F.col("key")).otherwise(F.xxhash64("key", "tile")).alias("shard"), *rest)
+
+
+def links(distinct: DataFrame, radius: int = RADIUS, shard: int = SHARD, cuts: int = 3) -> DataFrame:
+    """Edges (a, b) that span the components of distinct fingerprints (fp) linked within the radius. A shard still too
+    large after so many cuts is dealt to tiles, each pair of which is a shard of its own, so no link is lost."""
     todo = _dealt(distinct.select("fp", F.lit(0).cast("long").alias("shared")), radius)
     found = []
-    for _ in range(4):  # 64, 32, 16, 8 bits not shared: at the last a shard holds 256 values
+
+    def look(rows: DataFrame) -> None:
+        found.append(rows.select("fp", "shared", "key").repartition("shared", "key").sortWithinPartitions("shared", "key").mapInArrow(_linked(radius), "a long, b long"))
+
+    for _ in range(cuts):
         sizes = todo.groupBy("shared", "key").count()
-        large = materialize(sizes.where(F.col("count") > shard).select("shared", "key"), "shards")
-        hot = large.limit(1).count() > 0
-        calm = todo.join(large, ["shared", "key"], "left_anti") if hot else todo
-        found.append(calm.select("fp", "shared", "key").repartition("shared", "key").sortWithinPartitions("shared", "key").mapInArrow(_linked(radius), "a long, b long"))
-        if not hot:
+        apart = F.lit(64) - F.bit_count("shared") > radius
+        large = materialize(sizes.where((F.col("count") > shard) & apart).select("shared", "key"), "shards")
+        if large.limit(1).count() == 0:
+            look(todo)
             break
+        look(todo.join(large, ["shared", "key"], "left_anti"))
         todo = materialize(_dealt(todo.join(large, ["shared", "key"], "left_semi").select("fp", "shared").distinct(), radius).distinct(), "shards")
+    else:
+        rows = todo.withColumnRenamed("key", "bits").withColumn("key", F.xxhash64("shared", "bits")).withColumn("rep", F.col("fp"))
+        look(_shards(rows, shard).withColumn("key", F.col("shard")))
     out = found[0]
     for more in found[1:]:
         out = out.union(more)
@@ -219,6 +251,10 @@ BANDS, BAND_HASHES = 24, 4
 MARGIN = 5
 #: Bits that say which places a text's shingles fall on.
 PLACES = 2048
+#: Bands that the first round looks at; the others are for what these leave apart.
+FIRST_BANDS = 6
+#: Texts that a task remembers, so as to tell those it meets again; past these it tells them twice.
+SEEN = 1_000_000
 #: The node of texts without words; such texts are alike.
 NO_WORDS = 0
 _MIX = [np.uint64(c) for c in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
@@ -302,22 +338,34 @@ def _with_print(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 def wide_fingerprints(docs: DataFrame, size: int, bits: int = WIDE_BITS, bands: int = BANDS, band_hashes: int = BAND_HASHES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, print, node long, fp, keys, places binary): print is the text's hash, node the same or, without words, NO_WORDS;
-    fp the signs of random projections of the set of shingles, each hashed to a signed place; keys the shards'."""
+    fp the signs of random projections of the set of shingles, each hashed to a signed place; keys the shards'. Of a text
+    that a task meets again only doc_id, print and node are told, the others are null; so they are for NO_WORDS."""
 
     def run(batches):
         planes = _planes(bits)
+        seen: set[int] = set()
         for b in slices(batches):
-            x = np.zeros((b.num_rows, DIMS), np.float32)
-            nodes, keys, places = b.column(1).to_pylist(), [], []
+            nodes, fresh, keys, places, spots = b.column(1).to_pylist(), [], [], [], []
             for k, t in enumerate(b.column(2).to_pylist()):
+                if nodes[k] in seen:
+                    nodes[k] = NO_WORDS if not t.split() else nodes[k]
+                    continue
+                if len(seen) < SEEN:
+                    seen.add(nodes[k])
                 h = shingle_set(t, size)
                 if not len(h):
                     nodes[k] = NO_WORDS
-                x[k] = np.bincount((h % np.uint64(DIMS)).astype(np.int64), weights=1.0 - 2.0 * (h >> np.uint64(63)), minlength=DIMS)
+                    continue
+                fresh.append(k)
+                spots.append(np.bincount((h % np.uint64(DIMS)).astype(np.int64), weights=1.0 - 2.0 * (h >> np.uint64(63)), minlength=DIMS))
                 places.append(_places(h))
-                keys.append(_band_keys(h, bands, band_hashes).tobytes() if len(h) else b"")
-            packed = np.packbits(x @ planes > 0, axis=1)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(nodes, pa.int64()), pa.array([r.tobytes() for r in packed], pa.binary()), pa.array(keys, pa.binary()), pa.array(places, pa.binary())], names=["doc_id", "print", "node", "fp", "keys", "places"])
+                keys.append(_band_keys(h, bands, band_hashes).tobytes())
+            packed = [r.tobytes() for r in np.packbits(np.array(spots, np.float32).reshape(-1, DIMS) @ planes > 0, axis=1)]
+            wide = [[None] * b.num_rows for _ in range(3)]
+            for column, own in zip(wide, (packed, keys, places), strict=True):
+                for k, x in zip(fresh, own, strict=True):
+                    column[k] = x
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(nodes, pa.int64()), *[pa.array(c, pa.binary()) for c in wide]], names=["doc_id", "print", "node", "fp", "keys", "places"])
 
     return _with_print(docs, id_col, text_col).mapInArrow(run, "doc_id long, print long, node long, fp binary, keys binary, places binary")
 
@@ -329,21 +377,29 @@ def _spread(batches):
         yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys), pa.int64()), pa.array(rep, pa.int64())], names=["key", "rep"])
 
 
-def _shared_keys(batches):
-    """Of rows sorted by key, those whose key has another row; a run may go on in the next batch."""
-    last: tuple[np.ndarray, np.ndarray] = (np.zeros(0, np.int64), np.zeros(0, np.int64))
+def _several(batches):
+    """Of rows (key, rep) sorted, the distinct ones whose key has more than one rep. A key may go on in the next batch:
+    its first row waits until a second one comes, its latest tells what repeats."""
+    at = first = latest = None
+    met = False  # whether the key at hand has shown two reps, so that nothing waits
     for b in batches:
-        key, rep = (np.concatenate((own, b.column(k).to_numpy())) for k, own in enumerate(last))
-        cut = int(np.searchsorted(key, key[-1])) if len(key) else 0
-        last = (key[cut:], rep[cut:])
-        yield _runs_of_two(key[:cut], rep[:cut])
-    yield _runs_of_two(*last)
-
-
-def _runs_of_two(key: np.ndarray, rep: np.ndarray) -> pa.RecordBatch:
-    same = key[1:] == key[:-1]
-    keep = np.concatenate((same, [False])) | np.concatenate(([False], same)) if len(key) else np.zeros(0, bool)
-    return pa.RecordBatch.from_arrays([pa.array(key[keep], pa.int64()), pa.array(rep[keep], pa.int64())], names=["key", "rep"])
+        key, rep = b.column(0).to_numpy(), b.column(1).to_numpy()
+        if not len(key):
+            continue
+        new = np.concatenate(([True], (key[1:] != key[:-1]) | (rep[1:] != rep[:-1])))
+        if at == key[0] and latest == rep[0]:
+            new[0] = False
+        key, rep = key[new], rep[new]
+        if not len(key):
+            continue
+        goes_on = at == key[0]
+        same = key[1:] == key[:-1]
+        keep = np.concatenate((same, [False])) | np.concatenate(([goes_on], same))
+        out_key, out_rep = key[keep], rep[keep]
+        if goes_on and not met:
+            out_key, out_rep = np.concatenate(([at], out_key)), np.concatenate(([first], out_rep))
+        yield pa.RecordBatch.from_arrays([pa.array(out_key, pa.int64()), pa.array(out_rep, pa.int64())], names=["key", "rep"])
+        at, first, latest, met = key[-1], rep[-1], rep[-1], bool(keep[-1])
 
 
 def _to_leaders(held: list, radius: int):
@@ -385,24 +441,24 @@ def _nearest_across(held: list, radius: int):
 
 
 def _proposed(radius: int, choose):
-    """Of rows (key, rep, fp, group, places) sorted by key: pairs (x, y, d) that choose takes from each shard."""
+    """Of rows (shard, rep, fp, group, places) sorted by shard: pairs (x, y, d) that choose takes from each shard."""
 
     def run(batches):
-        key, held, out = None, [], set()
+        shard, held, out = None, [], set()
 
         def packed():
             found = list(out)
             out.clear()
             return pa.RecordBatch.from_arrays([pa.array([p[k] for p in found], pa.int64()) for k in range(3)], names=["x", "y", "d"])
 
-        for b in batches:
+        for b in slices(batches):
             for k, rep, fp, group, places in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                if k != key:
+                if k != shard:
                     for p in choose(held, radius):
                         out.add(p)
                         if len(out) > 100_000:
                             yield packed()
-                    key, held = k, []
+                    shard, held = k, []
                 held.append((rep, int.from_bytes(fp, "big"), group, places and (int.from_bytes(places[:8], "big"), int.from_bytes(places[8:], "big"))))
         for p in choose(held, radius):
             out.add(p)
@@ -413,14 +469,20 @@ def _proposed(radius: int, choose):
     return run
 
 
+def _packed_texts(batches):
+    squeeze = zstandard.ZstdCompressor(level=1)
+    for b in slices(batches):
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([squeeze.compress(t) for t in b.column(2).to_pylist()], pa.binary())], names=["doc_id", "node", "text"])
+
+
 def _verified(size: int, similarity: float):
-    """Of rows (a, b, node, text) sorted by a and b, node one of them: the pairs whose sets are as similar."""
+    """Of rows (a, b, node, packed text) sorted by a and b, node one of them: the pairs whose sets are as similar."""
 
     def run(batches):
-        pair, held = None, {}
+        unpack, pair, held = zstandard.ZstdDecompressor(), None, {}
 
         def good():
-            return len(held) == 2 and alike(*(shingle_set(t, size) for t in held.values()), similarity)
+            return len(held) == 2 and alike(*(shingle_set(unpack.decompress(t), size) for t in held.values()), similarity)
 
         for b in slices(batches):
             out = []
@@ -437,52 +499,69 @@ def _verified(size: int, similarity: float):
     return run
 
 
-def _decided(pairs: DataFrame, texts: DataFrame, firsts: DataFrame, size: int, similarity: float) -> DataFrame:
-    """The pairs (a, b) whose texts' shingle sets are as similar; only these pairs' texts are sent, one row's for a node.
-    texts: (doc_id, node, text)."""
+def _decided(pairs: DataFrame, texts: DataFrame, size: int, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose texts' shingle sets are as similar. texts: (node, packed text)."""
     ends = pairs.select("a", "b", F.col("a").alias("node")).union(pairs.select("a", "b", F.col("b").alias("node")))
-    ends = materialize(ends.join(firsts.select("node", "doc_id"), "node"), "ends")
-    rows = texts.join(ends, ["node", "doc_id"]).select("a", "b", "node", "text")
+    rows = ends.join(texts, "node").select("a", "b", "node", "text")
     return materialize(rows.repartition("a", "b").sortWithinPartitions("a", "b").mapInArrow(_verified(size, similarity), "a long, b long"), "links")
 
 
 def _named_prints(docs: DataFrame, size: int, similarity: float, bits: int, bands: int, band_hashes: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
     """(doc_id, print, node) for each row with an id, and (node, root) for nodes that a verified link touches.
 
-    A first round tries each text with the nearest that leads one of its shards; a second one with its nearest in another
-    group than those links made; the last one tries all near pairs of a shard that are not in one group by then, so a
-    large group of copies costs few pairs.
+    A first round tries each text with the nearest that leads one of its shards, of the first bands alone; a second one
+    with its nearest in another group than those links made; the last one tries all near pairs of a shard that are not in
+    one group by then, so a large group of copies costs few pairs. From the second round on only shards that hold several
+    groups are looked at. Texts are shuffled once, packed, and only those with a shard in common with another are kept.
     """
+    spark = docs.sparkSession
     prints = materialize(wide_fingerprints(docs, size, bits, bands, band_hashes, id_col, text_col), "prints")
-    texts = _with_print(docs, id_col, text_col).withColumnRenamed("print", "node")
-    firsts = materialize(prints.where(F.col("node") != NO_WORDS).groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("fp").alias("fp"), F.first("keys").alias("keys"), F.first("places").alias("places")), "firsts")
-    dealt = firsts.select("node", "keys").mapInArrow(_spread, "key long, rep long")
-    shared = dealt.repartition("key").sortWithinPartitions("key").mapInArrow(_shared_keys, "key long, rep long")
-    shared = materialize(shared, "shared")
+    dealt = prints.where("keys is not null").select("node", "keys").mapInArrow(_spread, "key long, rep long")
+    shared = materialize(dealt.repartition("key").sortWithinPartitions("key", "rep").mapInArrow(_several, "key long, rep long"), "shared")
+    reps = shared.select(F.col("rep").alias("node")).distinct()
+    firsts = prints.where("keys is not null").join(reps, "node", "left_semi").groupBy("node")
+    carried = materialize(firsts.agg(F.min("doc_id").alias("doc_id"), F.first("fp").alias("fp"), F.first("places").alias("places"), F.first("keys").alias("keys")), "carried")
+    rows = _with_print(docs, id_col, text_col).select("doc_id", F.col("print").alias("node"), "text").mapInArrow(_packed_texts, "doc_id long, node long, text binary")
+    texts = rows.join(carried.select("node", "doc_id"), ["node", "doc_id"]).groupBy("node").agg(F.first("text").alias("text"))
+    texts = materialize(texts, "texts")
+    discard(spark)
     radius = radius_for(similarity, bits)
 
-    def propose(group: DataFrame, choose, nearest: bool) -> DataFrame:
-        rows = shared.join(group, F.col("rep") == F.col("node")).select("key", "rep", "fp", "group", F.lit(None).cast("binary").alias("places") if nearest else "places")
-        found = rows.repartition("key").sortWithinPartitions("key", "rep").mapInArrow(_proposed(radius, choose), "x long, y long, d long")
+    def propose(entries: DataFrame, choose, nearest: bool) -> DataFrame:
+        """entries: (key, rep, group)."""
+        wide = carried.select("node", "fp", F.lit(None).cast("binary").alias("places") if nearest else "places")
+        own = _shards(entries, SHARD).join(wide, F.col("rep") == F.col("node")).select("shard", "rep", "fp", "group", "places")
+        found = own.repartition("shard").sortWithinPartitions("shard", "rep").mapInArrow(_proposed(radius, choose), "x long, y long, d long")
         if nearest:
             found = found.groupBy("x").agg(F.min(F.struct("d", "y")).alias("m")).select("x", F.col("m.y").alias("y"))
         return found.select(F.greatest("x", "y").alias("a"), F.least("x", "y").alias("b")).distinct()
 
-    group = firsts.select("node", "fp", "places", F.col("node").alias("group"))
     tried = links = joined = None
     for choose, nearest in ((_to_leaders, True), (_nearest_across, True), (partial(_across, similarity=similarity), False)):
-        pairs = propose(group, choose, nearest)
+        if tried is None:
+            some = carried.select("node", F.substring("keys", 1, 8 * FIRST_BANDS).alias("keys")).mapInArrow(_spread, "key long, rep long")
+            entries = some.join(shared, ["key", "rep"], "left_semi").withColumn("group", F.col("rep"))
+        else:
+            grouped = shared if joined is None else shared.join(joined, F.col("rep") == F.col("node"), "left")
+            grouped = grouped.select("key", "rep", F.col("rep").alias("group") if joined is None else F.coalesce("root", "rep").alias("group"))
+            mixed = grouped.groupBy("key").agg(F.min("group").alias("low"), F.max("group").alias("high")).where("low <> high")
+            entries = materialize(grouped.join(mixed, "key", "left_semi"), "open")
+        pairs = propose(entries, choose, nearest)
         pairs = materialize(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"), "tried")
+        found = _decided(pairs, texts, size, similarity)
+        if tried is not None:
+            discard(spark, entries)
         tried = pairs if tried is None else tried.union(pairs)
-        if joined is not None and pairs.limit(1).count() == 0:
-            continue
-        found = _decided(pairs, texts, firsts, size, similarity)
-        if joined is not None and found.limit(1).count() == 0:
+        if found.limit(1).count() == 0:
             continue
         links = found if links is None else links.union(found)
         joined = components(links)
-        group = firsts.select("node", "fp", "places").join(joined, "node", "left").select("node", "fp", "places", F.coalesce("root", "node").alias("group"))
-    return prints.select("doc_id", "print", "node"), joined
+        discard(spark)
+    if joined is None:
+        joined = spark.createDataFrame([], "node long, root long")
+    names = materialize(prints.select("doc_id", "print", "node"), "names")
+    discard(spark, prints, shared, carried, texts)
+    return names, joined
 
 
 def _members(docs: DataFrame, *args) -> DataFrame:
@@ -496,23 +575,24 @@ def _members(docs: DataFrame, *args) -> DataFrame:
 
 def near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8, bits: int = WIDE_BITS, bands: int = BANDS, band_hashes: int = BAND_HASHES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, component_id): documents whose shingle sets have that Jaccard similarity or more, verified, and what these
-    links reach. Texts without words are alike. Rows with a null id are left out; repeated rows give repeated rows, and
-    an id's different texts need not be in one component; an empty table gives none."""
+    links reach. Texts without words are alike, a null text is one. Rows with a null id are left out; repeated rows give
+    repeated rows, and an id's different texts need not be in one component; an empty table gives none; other columns are
+    not read."""
     return _members(docs, size, similarity, bits, bands, band_hashes, id_col, text_col).select("doc_id", "component_id")
 
 
 def keep_one_of_each(docs: DataFrame, size: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of docs, all columns, that stand for their component: smallest id and, of its texts, the smallest hash.
-    Of rows that repeat both id and text one stays. Rows with a null id stay: nothing says which of them is another's copy."""
-    members = materialize(_members(docs, size, similarity, WIDE_BITS, BANDS, BAND_HASHES, id_col, text_col), "members")
-    mark = lambda rows: rows.select(F.col("doc_id").alias("_own_id"), F.col("print").alias("_own_print"))
-    gone = mark(members.where("doc_id <> component_id or print <> component_print")).distinct()
-    own = [F.col(id_col).cast("long") == F.col("_own_id"), F.xxhash64(F.coalesce(F.col(text_col).cast("string").cast("binary"), F.lit(b""))) == F.col("_own_print")]
-    kept = docs.join(gone, own, "left_anti")
-    stay = members.where("doc_id = component_id and print = component_print")
-    again = materialize(mark(stay.groupBy("doc_id", "print").count().where("count > 1")), "again")
-    if again.limit(1).count() == 0:
-        return kept
-    rows = kept.join(again, own)
-    one = rows.groupBy("_own_id", "_own_print").agg(*[F.first(F.struct(*[F.col(f"`{c}`") for c in docs.columns])).alias("_row")])
-    return kept.join(again, own, "left_anti").union(one.select("_row.*"))
+    Of rows that repeat both id and text one stays. Rows with a null id stay: nothing says which of them is another's copy.
+    A null text counts as one without words. An empty table gives none; columns may have any names."""
+    members = _members(docs, size, similarity, WIDE_BITS, BANDS, BAND_HASHES, id_col, text_col)
+    extra = "_" * (1 + max(map(len, docs.columns)))
+    own_id, own_print, turn = extra + "id", extra + "print", extra + "turn"
+    gone = members.where("doc_id <> component_id or print <> component_print").select(F.col("doc_id").alias(own_id), F.col("print").alias(own_print)).distinct()
+    # A row without an id gets a print of its own, so it meets no other and such rows spread over all tasks.
+    text_print = F.xxhash64(F.coalesce(F.col(f"`{text_col}`").cast("string").cast("binary"), F.lit(b"")))
+    some_id = F.col(f"`{id_col}`").cast("long")
+    marked = docs.withColumn(own_id, some_id).withColumn(own_print, F.when(some_id.isNull(), F.monotonically_increasing_id()).otherwise(text_print))
+    kept = marked.join(materialize(gone, "gone"), [own_id, own_print], "left_anti")
+    first = F.row_number().over(Window.partitionBy(own_id, own_print).orderBy(own_print))
+    return kept.withColumn(turn, first).where(F.col(turn) == 1).select(*[F.col(f"`{c}`") for c in docs.columns])

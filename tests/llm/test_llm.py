@@ -516,3 +516,56 @@ def test_pipeline(spark):
     assert all(abs(len(r.text.encode()) - want[r.doc_id]) < 8 for r in cut.collect())
     rows = C.run(spark, sf).collect()
     assert {r.doc_id for r in rows} == {r.doc_id for r in cut.collect()}
+
+
+def components_by_force(values, radius):
+    forest = graph.Forest()
+    ordered = [simhash._signed(v) for v in values]
+    for k, a in enumerate(ordered):
+        for b in ordered[:k]:
+            if ((a ^ b) & simhash.MASK).bit_count() <= radius:
+                forest.union(a, b)
+    return {v: forest.root(v) for v in forest.up}
+
+
+@pytest.mark.parametrize("radius,cuts", [(4, 1), (5, 1)])
+def test_hot_shards_at_wider_radii(spark, radius, cuts):
+    """Values within a few bits of each other stay together in every cut, down to shards that the radius spans whole."""
+    rng = random.Random(9)
+    base = rng.getrandbits(64)
+    values = list({base ^ x for x in range(64)} | {base ^ (1 << a) ^ (1 << b) for a in range(8) for b in range(20, 28)} | {rng.getrandbits(64) for _ in range(20)})
+    df = spark.createDataFrame([(simhash._signed(v),) for v in values], "fp long")
+    found = graph.components(simhash.links(df, radius, shard=8, cuts=cuts)).collect()
+    assert {r.node: r.root for r in found} == components_by_force(values, radius)
+
+
+def test_shards_of_a_hot_key(spark):
+    """Any two rows of a key meet in a shard, and none holds many more than a tile's pair."""
+    rows = spark.createDataFrame([(1, k) for k in range(300)] + [(2, k) for k in range(5)], "key long, rep long")
+    shards = {}
+    for r in simhash._shards(rows, 40).collect():
+        shards.setdefault(r.shard, set()).add(r.rep)
+    assert max(map(len, shards.values())) < 160
+    met = {(a, b) for s in shards.values() for a in s for b in s}
+    assert all((a, b) in met for a in range(300) for b in range(300))
+
+
+def test_several_over_batches():
+    import pyarrow as pa
+
+    rng = random.Random(14)
+    rows = sorted((rng.randrange(40), rng.randrange(6)) for _ in range(200))
+    want = sorted({(k, r) for k, r in rows if len({x for j, x in rows if j == k}) > 1})
+    for size in (1, 2, 7, 500):
+        batches = [pa.RecordBatch.from_arrays([pa.array([x[c] for x in rows[k : k + size]], pa.int64()) for c in range(2)], names=["key", "rep"]) for k in range(0, len(rows), size)]
+        assert sorted((a, b) for out in simhash._several(batches) for a, b in zip(*(c.to_pylist() for c in out.columns))) == want
+
+
+def test_near_copies_edges(spark):
+    """Empty table, clashing names, nulls, repeated rows, a very long text."""
+    long = " ".join(f"w{k}" for k in range(60_000))
+    rows = [(1, long, 0, "a"), (2, long + " more", 1, "b"), (None, long, 2, "c"), (3, None, 3, None), (4, "", 4, "d"), (1, long, 5, "e")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, node long, `_own.id` string")
+    kept = simhash.keep_one_of_each(df).collect()
+    assert sorted((r.doc_id is None, r.doc_id or 0) for r in kept) == [(False, 1), (False, 3), (True, 0)] and kept[0].__fields__ == df.columns
+    assert simhash.keep_one_of_each(df.limit(0)).collect() == []
