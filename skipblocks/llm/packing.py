@@ -4,7 +4,9 @@ A document's ids, with its end id, are cut at the longest context size; what is
 that holds it. Each tier is packed by its own pieces, gaps of a window are filled with whole pieces of shorter tiers
 and, for an exact end, with the head of one more, whose rest goes back to its tier. A task packs what it reads, in
 bounded buffers, so no row is shuffled. What a task has left at its end is laid out once more as sequences whose
-lengths are powers of two, which need no padding. Sequences of one tier are dealt to step groups of equal token budget.
+lengths are powers of two, which need no padding. Sequences of one tier are dealt to step groups of equal token budget;
+at a task's end what its part-filled groups hold is dealt again, longest first, over groups that mix tiers, so only the
+last one of a task holds less than the budget.
 """
 
 from __future__ import annotations
@@ -54,12 +56,11 @@ class Packer:
 
     def add(self, doc_id, ids: bytes) -> Iterator[tuple[int, list[Piece]]]:
         longest, n = self.tiers[-1], len(ids) // 4
-        rest = Piece(doc_id, n, 0, ids)
-        while len(rest) >= longest:
-            full, rest = rest.split(longest)
-            yield longest, [full]
-        if rest.ids:
-            self.waiting.append(rest)
+        whole = n - n % longest
+        for at in range(0, whole, longest):
+            yield longest, [Piece(doc_id, n, at, ids[4 * at : 4 * (at + longest)])]
+        if whole < n:
+            self.waiting.append(Piece(doc_id, n, whole, ids[4 * whole :]))
         if len(self.waiting) >= self.buffer:
             yield from self.pack()
 
@@ -106,33 +107,67 @@ class Packer:
             yield size, window
 
 
+class StepGroups:
+    """Deals sequences to groups of a token budget. A tier's sequences wait until a group of theirs is full; ``finish``
+    deals what waits and the rest it is given, longest first, so that lengths that divide each other leave no gap."""
+
+    def __init__(self, budget: int):
+        self.budget = budget
+        self.open: dict[int, tuple[int, list]] = {}
+
+    def add(self, size: int, window: list[Piece]) -> Iterator[list[tuple[int, list[Piece]]]]:
+        held, own = self.open.get(size, (0, []))
+        if held and held + size > self.budget:
+            yield own
+            held, own = 0, []
+        own.append((size, window))
+        if held + size >= self.budget:
+            yield own
+            self.open.pop(size, None)
+        else:
+            self.open[size] = (held + size, own)
+
+    def finish(self, rest: list[tuple[int, list[Piece]]]) -> Iterator[list[tuple[int, list[Piece]]]]:
+        left = sorted([s for _, own in self.open.values() for s in own] + rest, key=lambda s: -s[0])
+        self.open = {}
+        held, own = 0, []
+        for size, window in left:
+            if held and held + size > self.budget:
+                yield own
+                held, own = 0, []
+            own.append((size, window))
+            held += size
+        if own:
+            yield own
+
+
 def pack_documents(docs: DataFrame, tokenizer: str, end_id: int = 1, tiers: tuple[int, ...] = TIERS, step_tokens: int = 16_384, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, tier, step_group.
 
     tokenizer: path of a tokenizers file. A null text is empty: a document of the end id alone. A null id stays null.
     Rows that repeat an id are documents of their own. An empty table gives no rows; other columns are not read.
     sequence_id and step_group hold the task's number in the upper bits, so they are unique, but not dense. A sequence
-    is as long as its tier or, at a task's end, as a smaller power of two; none needs padding.
+    is as long as its tier or, at a task's end, as a smaller power of two; none needs padding. Step groups hold
+    ``step_tokens`` tokens each, but for one of a task.
     """
     end = int(end_id).to_bytes(4, "little")
 
     def run(batches):
         encoder, packer = wordpieces.encoder(tokenizer), Packer(tiers)
         base = TaskContext.get().partitionId() << 40
-        made, groups, filled = 0, 0, {}
+        steps, made, groups = StepGroups(step_tokens), 0, 0
 
-        def rows(sequences, out):
+        def rows(group) -> list[tuple]:
             nonlocal made, groups
-            for tier, window in sequences:
-                if tier not in filled or filled[tier][1] + tier > step_tokens:
-                    filled[tier] = [groups, 0]
-                    groups += 1
-                filled[tier][1] += tier
+            out = []
+            for size, window in group:
                 at = 0
                 for p in window:
-                    out.append((p.doc_id, p.start, len(p), zlib.crc32(p.ids), p.doc_tokens, base + made, at, tier, base + filled[tier][0]))
+                    out.append((p.doc_id, p.start, len(p), zlib.crc32(p.ids), p.doc_tokens, base + made, at, size, base + groups))
                     at += len(p)
                 made += 1
+            groups += 1
+            return out
 
         def flush(out):
             return batch(SCHEMA, **dict(zip(SCHEMA.names, zip(*out, strict=True), strict=True)))
@@ -140,12 +175,12 @@ def pack_documents(docs: DataFrame, tokenizer: str, end_id: int = 1, tiers: tupl
         for b in slices(batches):
             out: list[tuple] = []
             for doc_id, own in zip(b.column(0).to_pylist(), encoder.encode(b.column(1).cast(pa.string()).to_pylist()), strict=True):
-                rows(packer.add(doc_id, own + end), out)
+                for size, window in packer.add(doc_id, own + end):
+                    for group in steps.add(size, window):
+                        out += rows(group)
             if out:
                 yield flush(out)
-        out = []
-        rows(packer.finish(), out)
-        if out:
-            yield flush(out)
+        for group in steps.finish(list(packer.finish())):
+            yield flush(rows(group))
 
     return documents(docs, id_col, text_col).mapInArrow(run, DDL)
