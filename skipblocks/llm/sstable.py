@@ -227,7 +227,9 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, end_id: int = 0, id
     fs.create_dir(root, recursive=True)
     rows = documents(docs, id_col, text_col)
     n = shards or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    placed = rows.repartitionByRange(n, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first())
+    # Rows of one id, or of none, may fill several shards: their texts' hashes order them.
+    order = [F.col("doc_id").asc_nulls_first(), F.xxhash64("text").asc()]
+    placed = rows.repartitionByRange(n, *order).sortWithinPartitions(*order)
     manifest, before = [], 0
     for r in sorted(placed.mapInArrow(run, "shard long, file string, entries long, ids long").collect()):  # a row for each shard
         manifest.append({"file": r.file, "entries": r.entries, "ids": r.ids, "before": before})
@@ -240,7 +242,8 @@ READ = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("n_tokens", pa
 
 def read_shards(spark: SparkSession, path: str, manifest: list[dict], with_ids: bool = False) -> DataFrame:
     """Per document, from the files: doc_id, start (ids of all documents before it), n_tokens, ids_crc32, and with
-    with_ids ids (binary, 4 bytes each)."""
+    with_ids ids (binary, 4 bytes each). Rows without an id come first; an id's repeated rows stand side by side; an empty
+    manifest gives no rows."""
     schema = pa.schema([*READ, ("ids", pa.binary())]) if with_ids else READ
     ddl = "doc_id long, start long, n_tokens long, ids_crc32 long" + (", ids binary" if with_ids else "")
 
@@ -268,7 +271,8 @@ def read_shards(spark: SparkSession, path: str, manifest: list[dict], with_ids:
 
 
 def lookup(path: str, manifest: list[dict], doc_id: int | None) -> list[bytes]:
-    """A document's ids by key, from the one or two shards whose range may hold it; reads footers by binary search."""
+    """A document's ids by key, from the shards whose range may hold it, found by binary search over their footers: one
+    list for each row that has the id, none if no row has it."""
     fs, _ = filesystem(path)
     key, low, high = key_of(doc_id), 0, len(manifest)
 
@@ -279,11 +283,14 @@ def lookup(path: str, manifest: list[dict], doc_id: int | None) -> list[bytes]:
     while low < high:
         mid = (low + high) // 2
         low, high = (mid + 1, high) if first_key(mid) <= key else (low, mid)
-    out = []
-    for k in range(max(0, low - 1), low):
+    out: list[list[bytes]] = []
+    for k in range(low - 1, -1, -1):  # a repeated id may fill several shards
         with fs.open_input_file(manifest[k]["file"]) as stream:
-            out.append(Reader(stream, stream.size()).get(key))
-    return list(chain.from_iterable(out))
+            shard = Reader(stream, stream.size())
+            out.append(shard.get(key))
+            if shard.index[0][0] < key:
+                break
+    return list(chain.from_iterable(reversed(out)))
 
 
 def write_and_read(docs: DataFrame, tokenizer: str, end_id: int = 0) -> DataFrame:
