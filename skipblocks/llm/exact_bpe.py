@@ -1,7 +1,8 @@
 """BPE encoding by dynamic programming over prefixes, and decoding.
 
 BPE gives each prefix of a piece exactly one encoding, so one number per prefix says all: the last token of its
-encoding. An Aho-Corasick automaton over the vocabulary lists the tokens that end at each place. Of these, the last
+encoding. An automaton over the vocabulary (Aho-Corasick: its states are prefixes of tokens, tied by suffix links) lists
+the tokens that end at each place. Of these, the last
 token is the one that may follow the last token of the prefix it leaves: two tokens may stand side by side if merging
 their joined bytes by rank would not have built a token across their border. Back-pointers give the ids.
 """
@@ -12,6 +13,7 @@ import json
 from array import array
 from functools import lru_cache
 from hashlib import sha256
+from itertools import chain
 
 import ahocorasick
 import pyarrow as pa
@@ -87,21 +89,29 @@ class PrefixBpe:
         return self._sound(a) and self._sound(b) and self._border(a, b, self.rank[token])
 
     def encode_piece(self, piece: bytes) -> bytes:
-        last, back = [-1] * (len(piece) + 1), [0] * (len(piece) + 1)
-        ending: list[list[tuple[int, int]]] = [[] for _ in range(len(piece))]
-        for end, found in self.match.iter(piece.decode("latin-1")):
-            ending[end].append(found)
-        for end, found in enumerate(ending, 1):
-            for n, token in sorted(found, reverse=True):
-                begin = end - n
-                if (self._sound(token) if begin == 0 else last[begin] >= 0 and self._sound(token) and self._follows(last[begin], token)):
-                    last[end], back[end] = token, begin
-                    break
-        ids, at = [], len(piece)
+        """Matches come by their end, so only one place's are held; a prefix costs two numbers."""
+        n = len(piece)
+        last, back = array("i", [-1]) * (n + 1), array("i", [0]) * (n + 1)
+        place, found = 0, []
+        for end, match in chain(self.match.iter(piece.decode("latin-1")), ((n, (0, -1)),)):
+            if end != place:
+                self._decide(place + 1, found, last, back)
+                place, found = end, []
+            found.append(match)
+        ids, at = array("I"), n
         while at:
             ids.append(last[at])
             at = back[at]
-        return array("I", reversed(ids)).tobytes()
+        ids.reverse()
+        return ids.tobytes()
+
+    def _decide(self, end: int, found: list[tuple[int, int]], last: array, back: array) -> None:
+        """The last token of the prefix that ends here: the longest match that may follow what it leaves."""
+        for n, token in sorted(found, reverse=True):
+            begin = end - n
+            if self._sound(token) and (begin == 0 or (last[begin] >= 0 and self._follows(last[begin], token))):
+                last[end], back[end] = token, begin
+                return
 
     def pieces(self, text: str) -> list[str | int]:
         """The pre-tokenizer's pieces, and ids of added tokens between them; of plain texts by pattern."""

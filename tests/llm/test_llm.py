@@ -569,3 +569,52 @@ def test_near_copies_edges(spark):
     kept = simhash.keep_one_of_each(df).collect()
     assert sorted((r.doc_id is None, r.doc_id or 0) for r in kept) == [(False, 1), (False, 3), (True, 0)] and kept[0].__fields__ == df.columns
     assert simhash.keep_one_of_each(df.limit(0)).collect() == []
+
+
+def test_step_groups_are_balanced():
+    rng = random.Random(15)
+    p, steps, groups = packing.Packer(buffer=64), packing.StepGroups(16_384), []
+    sizes = [rng.choice((5, 100, 300, 700, 2048, 5000)) for _ in range(900)]
+    for k, n in enumerate(sizes):
+        for size, window in p.add(k, bytes(4 * n)):
+            groups += steps.add(size, window)
+    groups += steps.finish(list(p.finish()))
+    held = [sum(size for size, _ in g) for g in groups]
+    assert sum(held) == sum(sizes) and sorted(held)[1:] == [16_384] * (len(held) - 1)
+    assert all(sum(map(len, w)) == size for g in groups for size, w in g)
+
+
+def test_packing_is_linear_in_a_long_document():
+    """Ten million ids: every full window is cut once from the document."""
+    p = packing.Packer()
+    windows = list(p.add(1, bytes(4 * 10_000_001)))
+    assert len(windows) == 10_000_001 // 2048 and [w[0].start for _, w in windows[:3]] == [0, 2048, 4096]
+    assert sum(t for t, _ in windows) + sum(t for t, _ in p.finish()) == 10_000_001
+
+
+def test_padding_against_the_total(spark, library):
+    """Sequences are full or powers of two: no more of them than all ids fill, but for the tail of each task."""
+    docs = table(spark, "/root/testdata/sf0.001", "documents").repartition(3)
+    rows = packing.pack_documents(docs, BPE).collect()
+    total = sum(len(ids_of(library, r.text or "")) + 1 for r in docs.collect())
+    sequences = {r.sequence_id for r in rows}
+    assert sum(r.length for r in rows) == total and len(sequences) <= total / 256 + 3 * 12
+
+
+def test_long_pieces_without_spaces(library):
+    rng = random.Random(16)
+    own = exact_bpe.codec(BPE)
+    for t in ("".join(rng.choice("abcdefgh") for _ in range(20_000)), "a" * 5000, "漢字" * 800):
+        assert own.encode_piece(t.encode()) == raw(ids_of(library, t))
+
+
+def test_sstable_of_one_id(spark, library, tmp_path):
+    """A null id or a repeated one fills more shards than one, and look-up finds all of its rows."""
+    path = f"file://{tmp_path}/hot"
+    rows = [(None, f"text {k}") for k in range(400)] + [(7, f"other {k}") for k in range(400)] + [(9, "last")]
+    manifest = sstable.write_shards(spark.createDataFrame(rows, "doc_id long, text string"), path, BPE, shards=6)
+    assert len(manifest) >= 5 and max(m["entries"] for m in manifest) < 400
+    for i, n in ((None, 400), (7, 400), (9, 1), (8, 0)):
+        assert len(sstable.lookup(path, manifest, i)) == n
+    got = sstable.read_shards(spark, path, manifest).orderBy("start").collect()
+    assert [r.doc_id for r in got] == [i for i, _ in rows] and [r.start for r in got] == [sum(x.n_tokens for x in got[:k]) for k in range(801)]
