@@ -2,8 +2,10 @@
 
 A linear-chain conditional random field labels each line of a text content or boilerplate; Viterbi decoding finds the
 best labelling, and the share of words on content lines decides whether the document stays. The field is fitted on a
-bounded sample of labelled documents, whose lines all take their document's label. Base counts and a base rule are
-worked out in the same pass.
+bounded sample of labelled documents. Labels are of documents, so lines get theirs first: a model of single lines learns
+how lines of good and of bad documents differ, and a line takes the label that its own looks give it, as long as a good
+document stays mostly content and a bad one mostly boilerplate. So bad documents train the field with their clean lines
+as well, and good ones with their repeated lines. Base counts and a base rule are worked out in the same pass.
 """
 
 from __future__ import annotations
@@ -14,6 +16,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructField, StructType
 
 from skipblocks.llm.common import batch, documents, slices
 
@@ -126,21 +129,58 @@ class LineField:
         return float((sizes * self.viterbi(features)).sum() / sizes.sum()) if len(sizes) else 0.0
 
 
-def fit(sequences: list[tuple[np.ndarray, int]], rounds: int = 60, rate: float = 0.5, shrink: float = 1e-3) -> LineField:
-    """Maximum conditional likelihood by gradient steps over padded sequences; classes weigh alike. No sequences, or of
-    one class only: a field that calls every line content."""
+def line_model(features: list[np.ndarray], labels: np.ndarray, rounds: int = 200, rate: float = 0.5, shrink: float = 1e-4) -> np.ndarray:
+    """Weights of a logistic model of single lines, each with its document's label; documents of a class weigh alike."""
+    x = np.concatenate(features)
+    sizes = np.array([len(f) for f in features])
+    owner = np.repeat(np.arange(len(features)), sizes)
+    truth = labels[owner]
+    share = np.bincount(labels, minlength=2) / len(labels)
+    weight = ((0.5 / share)[labels] / sizes)[owner] / len(labels)
+    w, g = np.zeros(x.shape[1]), np.full(x.shape[1], 1e-8)
+    for _ in range(rounds):
+        step = x.T @ ((truth - 1 / (1 + np.exp(-x @ w))) * weight) - shrink * w
+        g += step**2
+        w += rate * step / np.sqrt(g)
+    return w
+
+
+def line_labels(scores: np.ndarray, label: int) -> np.ndarray:
+    """Labels of a document's lines by their scores (positive: content). Half of a good document's lines at least are
+    content, of a bad one's boilerplate: those that look it most."""
+    own = (scores >= 0).astype(np.int64)
+    half = -(-len(scores) // 2)
+    if (own == label).sum() < half:
+        order = np.argsort(-scores if label else scores, kind="stable")
+        own[order[:half]] = label
+    return own
+
+
+def label_lines(sequences: list[tuple[np.ndarray, int]]) -> list[tuple[np.ndarray, np.ndarray]]:
+    """From documents' lines and labels to lines with labels of their own. Of one class only: none."""
     sequences = [s for s in sequences if len(s[0])]
     if len({y for _, y in sequences}) < 2:
+        return []
+    w = line_model([x for x, _ in sequences], np.array([y for _, y in sequences]))
+    return [(x, line_labels(x @ w, y)) for x, y in sequences]
+
+
+def fit(sequences: list[tuple[np.ndarray, np.ndarray]], rounds: int = 60, rate: float = 0.5, shrink: float = 1e-3) -> LineField:
+    """Maximum conditional likelihood of lines' labels by gradient steps over padded sequences; classes of lines weigh
+    alike. No sequences, or labels of one class only: a field that calls every line content."""
+    sequences = [s for s in sequences if len(s[0])]
+    if len({int(y) for _, own in sequences for y in own}) < 2:
         w = np.zeros((N_FEATURES, 2))
         w[0] = (-1.0, 1.0)
         return LineField(w, np.zeros((2, 2)))
     n, longest = len(sequences), max(len(x) for x, _ in sequences)
-    x, on, y = np.zeros((n, longest, N_FEATURES)), np.zeros((n, longest), bool), np.array([y for _, y in sequences])
-    for k, (f, _) in enumerate(sequences):
-        x[k, : len(f)], on[k, : len(f)] = f, True
-    share = np.bincount(y, minlength=2) / n
-    weight = (0.5 / share)[y] / np.maximum(on.sum(1), 1)
-    truth = np.eye(2)[y][:, None, :] * on[..., None]
+    x, on, y = np.zeros((n, longest, N_FEATURES)), np.zeros((n, longest), bool), np.zeros((n, longest), np.int64)
+    for k, (f, own) in enumerate(sequences):
+        x[k, : len(f)], on[k, : len(f)], y[k, : len(f)] = f, True, own
+    # A document weighs alike however long it is, and more the rarer the labels of its lines.
+    share = np.array([((y == label) & on).sum() / on.sum() for label in (0, 1)])
+    weight = ((0.5 / share)[y] * on).sum(1) / np.maximum(on.sum(1), 1) ** 2
+    truth = np.eye(2)[y] * on[..., None]
     w, s = np.zeros((N_FEATURES, 2)), np.zeros((2, 2))
     gw, gs = np.full_like(w, 1e-8), np.full_like(s, 1e-8)
     add = lambda a, axis: np.logaddexp.reduce(a, axis=axis)
@@ -167,7 +207,9 @@ def fit(sequences: list[tuple[np.ndarray, int]], rounds: int = 60, rate: float =
 
 def fit_on_labels(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, lines: int = SAMPLE_LINES, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> LineField:
     """Fits the field on labelled documents, those with the smallest hashes of their ids, at most ``sample`` ids and, where
-    ids repeat, twice as many rows, those with the smallest hashes of id and features. Of each at most ``lines`` lines, taken by hash from the whole text."""
+    ids repeat, twice as many rows, those with the smallest hashes of id and features. Of each at most ``lines`` lines,
+    taken by hash from the whole text. Labels that are null or neither 0 nor 1, and rows without an id, train nothing; an
+    id that is labelled both ways is good; without labels of both kinds every line counts as content."""
     marked = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label_col).cast("int").alias("y")).where("doc_id is not null and y in (0, 1)")
     some = marked.groupBy("doc_id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
 
@@ -179,7 +221,7 @@ def fit_on_labels(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, line
     joined = documents(docs, id_col, text_col).join(F.broadcast(some), "doc_id").select("doc_id", "text", "y")
     found = joined.mapInArrow(features, "doc_id long, y int, x binary")
     rows = found.orderBy(F.xxhash64("doc_id", "x"), "doc_id", "x").limit(2 * sample).collect()  # bounded: sample x lines x features bytes
-    return fit([(np.frombuffer(r.x, np.uint8).reshape(-1, N_FEATURES).astype(np.float64), r.y) for r in sorted(rows, key=lambda r: (r.doc_id, r.x))])
+    return fit(label_lines([(np.frombuffer(r.x, np.uint8).reshape(-1, N_FEATURES).astype(np.float64), r.y) for r in sorted(rows, key=lambda r: (r.doc_id, r.x))]))
 
 
 def score_quality(docs: DataFrame, field: LineField, share: float = CONTENT_SHARE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -206,8 +248,11 @@ def score_quality(docs: DataFrame, field: LineField, share: float = CONTENT_SHAR
 
 
 def keep_documents(docs: DataFrame, field: LineField, share: float = CONTENT_SHARE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs, all columns, that score_quality keeps; decided row by row, so no join is needed."""
+    """The rows of docs, all columns, that score_quality keeps; decided row by row, so no join is needed. A null text goes,
+    rows with a null id and repeated rows are judged like any others, an empty table gives none, columns may have any
+    names."""
     columns = docs.columns
+    numbered = [f"c{k}" for k in range(len(columns))]
 
     def run(batches):
         for b in slices(batches):
@@ -218,8 +263,10 @@ def keep_documents(docs: DataFrame, field: LineField, share: float = CONTENT_SHA
                 repeat = repeated_words(words)
                 failed = len(words) < 20 or 100 * repeat > 30 * len(words)
                 keep.append(not failed and field.content_share(text) >= share)
-            yield pa.RecordBatch.from_arrays([b.column(k).filter(pa.array(keep)) for k in range(len(columns))], names=columns)
+            yield pa.RecordBatch.from_arrays([b.column(k).filter(pa.array(keep, pa.bool_())) for k in range(len(columns))], names=numbered)
 
-    # The text's bytes go last, under a name that no column of docs has.
-    extra = "_bytes" + "_" * max(map(len, columns))
-    return docs.withColumn(extra, F.coalesce(F.col(text_col).cast("string").cast("binary"), F.lit(b""))).mapInArrow(run, docs.schema)
+    # Columns go by number, so that no name can clash or be read as a path; the text's bytes go last.
+    schema = StructType([StructField(n, f.dataType, f.nullable) for n, f in zip(numbered, docs.schema, strict=True)])
+    text = F.col(numbered[columns.index(text_col)]).cast("string").cast("binary")
+    rows = docs.toDF(*numbered).withColumn("bytes", F.coalesce(text, F.lit(b"")))
+    return rows.mapInArrow(run, schema).toDF(*columns)

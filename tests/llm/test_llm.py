@@ -618,3 +618,47 @@ def test_sstable_of_one_id(spark, library, tmp_path):
         assert len(sstable.lookup(path, manifest, i)) == n
     got = sstable.read_shards(spark, path, manifest).orderBy("start").collect()
     assert [r.doc_id for r in got] == [i for i, _ in rows] and [r.start for r in got] == [sum(x.n_tokens for x in got[:k]) for k in range(801)]
+
+
+def test_lines_get_labels_of_their_own():
+    assert list(quality.line_labels(np.array([2.0, -1.0, 3.0, 1.0]), 1)) == [1, 0, 1, 1]
+    assert list(quality.line_labels(np.array([-2.0, -1.0, -3.0, 1.0]), 1)) == [0, 1, 0, 1]
+    assert list(quality.line_labels(np.array([2.0, 1.0]), 0)) == [1, 0] and list(quality.line_labels(np.array([-2.0, 1.0, -1.0]), 0)) == [0, 1, 0]
+    assert quality.label_lines([(np.ones((2, quality.N_FEATURES)), 1)]) == []
+
+
+def test_line_field_finds_mixed_documents(spark):
+    """Of documents whose lines are clean and junk by turns the field marks the very lines, and their share decides."""
+    rng = random.Random(17)
+    good = lambda: " ".join(rng.choice(("river", "house", "war", "quiet", "people", "lived")) for _ in range(12)).capitalize() + "."
+    junk = lambda: " ".join(rng.choice(("buy", "now", "cheap")) + rng.choice(("###", "$$$", "***")) for _ in range(12))
+    rows, labels = [], []
+    for k in range(120):
+        bad = k % 3 == 0
+        rows.append((k, "\n".join([good() for _ in range(2 if bad else 8)] + [junk() for _ in range(6 * bad)])))
+        labels.append((k, int(not bad)))
+    field = quality.fit_on_labels(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, quality int"))
+    for n in (0, 3, 7, 10):
+        text = "\n".join([good() for _ in range(10 - n)] + [junk() for _ in range(n)])
+        assert field.content_share(text.encode()) == pytest.approx(1 - n / 10)
+
+
+def test_most_documents_have_lines_of_both_kinds_where_they_do(spark):
+    """On the labelled documents the field no longer calls whole documents one thing or the other."""
+    sf = "/root/testdata/sf0.01"
+    docs, labels = table(spark, sf, "documents"), table(spark, sf, "labels")
+    field = quality.fit_on_labels(docs, labels)
+    rows = quality.score_quality(docs, field).where("n_words >= 20").collect()
+    assert sum(0 < r.content_share < 1 for r in rows) > 0.05 * len(rows)
+
+
+def test_quality_edges(spark):
+    field = quality.fit([])
+    text = " ".join(f"word{k}" for k in range(30)) + "."
+    long = "\n".join(f"Line{k} of{k} text{k} goes{k} on{k}." for k in range(40_000))
+    rows = [(1, text, "a", 1), (1, text, "a", 1), (None, text, None, 2), (2, None, "b", 3), (3, "", "c", 4), (4, long, "d", 5)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, n_words string, `kept.x` int")
+    kept = quality.keep_documents(df, field)
+    assert kept.columns == df.columns and sorted(r[3] for r in kept.collect()) == [1, 1, 2, 5]
+    got = quality.score_quality(df, field).collect()
+    assert len(got) == 6 and quality.keep_documents(df.limit(0), field).collect() == []
