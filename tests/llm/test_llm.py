@@ -662,3 +662,59 @@ def test_quality_edges(spark):
     assert kept.columns == df.columns and sorted(r[3] for r in kept.collect()) == [1, 1, 2, 5]
     got = quality.score_quality(df, field).collect()
     assert len(got) == 6 and quality.keep_documents(df.limit(0), field).collect() == []
+
+
+def licenses_by_force(words, rare):
+    """Labels by trying every template at every place."""
+    slack, found = rare.slack, {}
+    for t, own in enumerate(rare.words):
+        ranked = set(rare.rare[t])
+        for begin in range(-len(own) - slack, len(words) + slack):
+            near = lambda w, p: w in words[max(0, begin + p - slack) : max(0, begin + p + slack + 1)]  # noqa: B023, E731
+            agreed = sum(rare.idf[w] for w in ranked if any(v == w and near(w, p) for p, v in enumerate(own)))
+            if agreed < rare.need[t] - 1e-9 or not any(v in ranked and 0 <= begin + p < len(words) and words[begin + p] == v for p, v in enumerate(own)):
+                continue
+            keys = [next((k for d in range(slack + 1) for k in (begin + p - d, begin + p + d) if k >= 0 and words[k : k + len(f)] == f), None) for p, f in rare.keys[t]]
+            score = sum(rare.idf[w] for p, w in enumerate(own) if near(w, p)) / rare.weight[t]
+            if None not in keys and score >= rare.threshold:
+                found[rare.labels[t], keys[0]] = score
+    return {label for label, at in found if not any((o, k) in found for o in licenses.SPECIAL.get(label, ()) for k in (at - 1, at))}
+
+
+def test_licenses_against_brute_force():
+    rng = random.Random(18)
+    rare = licenses.index()
+    filler = ["the", "of", "license", "public", "software", "zebra", "copy", "under", "gnu", "general"]
+    missed = extra = hits = 0
+    for _ in range(400):
+        words = [rng.choice(filler) for _ in range(rng.randrange(20))]
+        for _ in range(rng.randrange(3)):
+            notice = list(rng.choice(licenses.TEMPLATES)[1].split())
+            for _ in range(rng.choice((0, 0, 1, 3, 8))):  # words lost, added or changed
+                k = rng.randrange(len(notice))
+                rng.choice((lambda: notice.pop(k) if len(notice) > 2 else None, lambda: notice.insert(k, "zebra"), lambda: notice.__setitem__(k, "zebra")))()
+            words += notice + [rng.choice(filler) for _ in range(rng.randrange(8))]
+        words = [w.encode() for w in words]
+        got = {label for label, *_ in rare.scan(words, rare.known.intersection(words))}
+        want = licenses_by_force(words, rare)
+        hits += len(want)
+        missed += len(want - got)
+        extra += len(got - want)
+    assert hits > 250 and missed == 0 and extra == 0
+
+
+def test_licenses_edges(spark):
+    long = "zebra " * 200_000 + "Released under the MIT License."
+    rows = [(1, long, "a"), (1, long, "a"), (None, "All rights reserved", None), (2, None, "b"), (3, "Permission to use, copy, modify", "c")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, labels string")
+    got = sorted(((r.doc_id, r.n_words, r.n_base, r.first_word, r.labels) for r in licenses.scan_licenses(df).collect()), key=key)
+    assert got == [(1, 200_005, 1, 200_003, "mit"), (1, 200_005, 1, 200_003, "mit"), (2, 0, 0, None, ""), (3, 5, 0, None, ""), (None, 3, 0, None, "proprietary")]
+
+
+def test_every_notice_is_found():
+    rare = licenses.index()
+    for label, notice, _ in licenses.TEMPLATES:
+        words = ["zebra", *notice.split(), "zebra"]
+        got = rare.scan([w.encode() for w in words], rare.known.intersection(w.encode() for w in words))
+        assert label in {x for x, *_ in got}
+        assert max(s for x, _, s in got if x == label) == pytest.approx(1)
