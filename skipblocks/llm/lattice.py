@@ -6,7 +6,8 @@ up to one at most. One round of expectation over the distinct training words fit
 probability is summed over its segmentations by a forward recursion in logarithms. Words seen in training, and the end
 of a text, have an arc of their own across the lattice, weighted by their share of the training tokens; what Good and
 Turing's estimate leaves for unseen words, the share of tokens that occur once, goes to the pieces. A text's probability
-is the product over its words and the end.
+is the product over its words and the end. Beside it stands the lattice alone: the marginal probability by the
+vocabulary's own scores, without anything learned from the texts.
 
 Each distinct word of the corpus is worked out once. The frequent words, those with at least one in 65,536 of all
 tokens and so at most 65,536 of them, are resolved where a text is read; only the others are shuffled.
@@ -79,6 +80,33 @@ def forward(word: bytes, table: dict[bytes, float | None]) -> float:
     return a[n]
 
 
+def both_forward(word: bytes, table: dict[bytes, tuple[float, float] | None]) -> tuple[float, float]:
+    """The same by two scores of each piece at once."""
+    s = b" " + word
+    n, get = len(s), table.get
+    a, c = [-math.inf] * (n + 1), [-math.inf] * (n + 1)
+    a[0] = c[0] = 0.0
+    log1p, exp = math.log1p, math.exp
+    for i in range(n):
+        one, two = a[i], c[i]
+        if one == -math.inf:
+            continue
+        for j in range(i + 1, n + 1):
+            p = get(s[i:j], 0)
+            if p is None:
+                continue
+            if p == 0:
+                break
+            x, y, old = one + p[0], two + p[1], a[j]
+            if old == -math.inf:
+                a[j], c[j] = x, y
+            else:
+                a[j] = x + log1p(exp(old - x)) if x > old else old + log1p(exp(x - old))
+                old = c[j]
+                c[j] = y + log1p(exp(old - y)) if y > old else old + log1p(exp(y - old))
+    return a[n], c[n]
+
+
 def expected(word: bytes, times: int, table: dict[bytes, float | None], into: dict[bytes, float]) -> None:
     """Adds how often each piece is expected in the word's segmentations, times over."""
     s = b" " + word
@@ -115,20 +143,23 @@ def expected(word: bytes, times: int, table: dict[bytes, float | None], into: di
 
 @dataclass(frozen=True)
 class LatticeModel:
-    """table: pieces and their prefixes; stop: natural logarithm of a word's stop; unseen: weight of the pieces."""
+    """table: pieces and their prefixes, with fitted and own scores; stop: natural logarithm of a word's stop; unseen:
+    weight of the pieces."""
 
-    table: dict[bytes, float | None]
+    table: dict[bytes, tuple[float, float] | None]
     stop: float
     unseen: float
     train: int
 
-    def word(self, word: bytes, c: int) -> float:
-        """Natural logarithm of the probability of a word, or of END, that training holds c times."""
+    def word(self, word: bytes, c: int) -> tuple[float, float]:
+        """Natural logarithms of the probability of a word, or of END, that training holds c times, and of the word by
+        the lattice and the vocabulary's scores alone (1 for END)."""
         own = math.log(c / self.train * (1 - self.unseen)) if c else -math.inf
         if word == END:
-            return own
-        pieces = forward(word, self.table) + self.stop + math.log(self.unseen)
-        return max(own, pieces) + math.log1p(math.exp(-abs(own - pieces))) if c else pieces
+            return own, 0.0
+        pieces, plain = both_forward(word, self.table)
+        pieces += self.stop + math.log(self.unseen)
+        return (max(own, pieces) + math.log1p(math.exp(-abs(own - pieces))) if c else pieces), plain
 
 
 def _counted(batches):
@@ -180,15 +211,16 @@ def fit(words: DataFrame, path: str, train: int, once: int, smoothing: float = 0
     model = {b: math.log(found.get(b, 0.0) + extra * math.exp(p)) - whole for b, p in scores.items()}
     shared.unpersist()
     unseen = (once + 0.5) / (train + 1)
-    return LatticeModel(with_prefixes(model), math.log(stops) - whole, unseen, max(train, 1))
+    both = {b: None if p is None else (p, scores[b]) for b, p in with_prefixes(model).items()}
+    return LatticeModel(both, math.log(stops) - whole, unseen, max(train, 1))
 
 
-DDL = "rid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, lattice double, word binary, n long"
+DDL = "rid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, lattice double, plain double, word binary, n long"
 
 
 def score_documents(docs: DataFrame, path: str, held_out=None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Per row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score (both in log10), n_frequent (tokens
-    resolved without a shuffle).
+    """Per row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, lattice_score (all three in log10;
+    the last by the vocabulary's scores alone), n_frequent (tokens resolved without a shuffle).
 
     path: a byte-level vocabulary file. held_out: a column; by default crc32 of the id's digits mod 5 is 1. A null text
     is empty: the end alone. A row with a null id counts as training. Rows that repeat an id each count and each get a
@@ -208,12 +240,13 @@ def score_documents(docs: DataFrame, path: str, held_out=None, id_col: str = "do
 
     def scored(batches):
         for b in batches:
-            lp = map(shared.value.word, b.column(0).to_pylist(), b.column(1).to_pylist())
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(list(lp), pa.float64())], names=["word", "c", "lp"])
+            lp = list(map(shared.value.word, b.column(0).to_pylist(), b.column(1).to_pylist()))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), *[pa.array([x[k] for x in lp], pa.float64()) for k in range(2)]], names=["word", "c", "lp", "plain"])
 
     often = F.col("c_all") * FREQUENT >= n_all
-    frequent = {bytes(r.word): (r.c, r.lp) for r in words.where(often | (F.col("word") == F.lit(END))).select("word", "c").mapInArrow(scored, "word binary, c long, lp double").collect()}  # at most FREQUENT + 1
-    known = spark.sparkContext.broadcast({w: (c > 0, math.log10(c + 0.5) - floor, lp / LOG10) for w, (c, lp) in frequent.items()})
+    scores = "word binary, c long, lp double, plain double"
+    frequent = words.where(often | (F.col("word") == F.lit(END))).select("word", "c").mapInArrow(scored, scores).collect()  # at most FREQUENT + 1
+    known = spark.sparkContext.broadcast({bytes(r.word): (r.c > 0, math.log10(r.c + 0.5) - floor, r.lp / LOG10, r.plain / LOG10) for r in frequent})
 
     def local(batches):
         """A row for each text, and one for each rare word of it. The former's word is none, so it joins with nothing
@@ -225,22 +258,23 @@ def score_documents(docs: DataFrame, path: str, held_out=None, id_col: str = "do
                 own = text.lower().split()
                 seen = Counter(own)
                 seen[END] = 1
-                hits, base, lattice = 0, 0.0, 0.0
+                hits, base, lattice, plain = 0, 0.0, 0.0, 0.0
                 for w, k in seen.items():
                     f = get(w)
                     if f is None:
-                        out.append((rid, None, None, 0, 0, 0.0, 0.0, w, k))
+                        out.append((rid, None, None, 0, 0, 0.0, 0.0, 0.0, w, k))
                     else:
                         hits += k * f[0]
                         base += k * f[1]
                         lattice += k * f[2]
-                out.append((rid, doc_id, held, len(own) + 1, hits, base, lattice, END + rid.to_bytes(8, "little", signed=True), 0))
+                        plain += k * f[3]
+                out.append((rid, doc_id, held, len(own) + 1, hits, base, lattice, plain, END + rid.to_bytes(8, "little", signed=True), 0))
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names=names)
 
     names = [f.split()[0] for f in DDL.split(", ")]
-    kinds = [pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.binary(), pa.int64()]
-    parts = rows.withColumn("rid", F.monotonically_increasing_id()).select("rid", "doc_id", "text", "held").mapInArrow(local, DDL)
-    rare = words.where(~often).select("word", "c").mapInArrow(scored, "word binary, c long, lp double")
+    kinds = [pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.binary(), pa.int64()]
+    parts = rows.withColumn("rid", F.monotonically_increasing_id()).select("rid", "doc_id", "text", "held").mapInArrow(local, DDL).withColumnRenamed("plain", "plain_sum")
+    rare = words.where(~often).select("word", "c").mapInArrow(scored, scores)
     joined = parts.join(rare, "word", "left")
     rare_base = F.when(F.col("lp").isNotNull(), F.col("n") * (F.log10(F.col("c") + 0.5) - floor)).otherwise(0.0)
     sums = joined.groupBy("rid").agg(
@@ -250,6 +284,7 @@ def score_documents(docs: DataFrame, path: str, held_out=None, id_col: str = "do
         F.sum(F.col("n_known") + F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("n_known"),
         F.sum(F.col("base") + rare_base).alias("base_score"),
         F.sum(F.col("lattice") + F.coalesce(F.col("n") * F.col("lp") / LOG10, F.lit(0.0))).alias("score"),
+        F.sum(F.col("plain_sum") + F.coalesce(F.col("n") * F.col("plain") / LOG10, F.lit(0.0))).alias("lattice_score"),
         F.sum("n").alias("n_rare"),
     )
-    return sums.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(int(n)).cast("long").alias("train_tokens"), "base_score", "score", (F.col("n_tokens") - F.col("n_rare")).alias("n_frequent"))
+    return sums.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(int(n)).cast("long").alias("train_tokens"), "base_score", "score", "lattice_score", (F.col("n_tokens") - F.col("n_rare")).alias("n_frequent"))
