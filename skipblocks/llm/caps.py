@@ -5,6 +5,9 @@ lies in the filters whose direction it exceeds a threshold on. They are found by
 blocks are followed only while the best completion still reaches the threshold. Near vectors share a filter almost
 surely, others seldom. Vectors that share label and filter are compared in full, in double precision.
 
+The code grows with the table: so many directions a block that filters keep pace with vectors and chance meetings in
+them stay in proportion to the vectors. Its threshold follows from the distribution of the sums, found by convolution.
+
 Equal vectors are folded into one with a count before anything else. Only filters with two vectors or more carry
 vectors on. A filter with many is cut into tiles, and pairs of tiles are compared by tasks of their own; a pair that
 shares several filters counts in the smallest one.
@@ -25,8 +28,10 @@ from skipblocks.llm.graph import Forest, components
 THRESHOLD = 0.98
 #: Filters of a vector, on average over random directions, and at least.
 EXPECTED, LEAST = 40, 12
-#: Blocks of the code, and directions in each.
-BLOCKS, DIRECTIONS = 3, 64
+#: Blocks of the code, and directions in each, at least; past the other number a block is added.
+BLOCKS, DIRECTIONS, MOST_DIRECTIONS = 3, 64, 256
+#: Bins of a block's scores for the threshold.
+BINS = 4096
 TILE = 512
 SEED = 7
 
@@ -41,14 +46,25 @@ class ProductCode:
         for lo, hi in zip(self.cuts, self.cuts[1:]):
             c = draw.standard_normal((directions, hi - lo))
             self.books.append(c / np.linalg.norm(c, axis=1, keepdims=True))
-        # Sums over random vectors: the threshold that so many of all filters exceed.
-        x = draw.standard_normal((200, dims))
-        x /= np.linalg.norm(x, axis=1, keepdims=True)
-        sums = self._scores(x)
-        whole = sums[0]
-        for s in sums[1:]:
-            whole = (whole[:, :, None] + s[:, None, :]).reshape(len(x), -1)
-        self.threshold = float(np.quantile(whole, max(0.0, 1 - expected / whole.shape[1])))
+        self.threshold = self._threshold(draw, dims, expected)
+
+    def _threshold(self, draw, dims: int, expected: int, vectors: int = 100) -> float:
+        """What so many of all filters exceed, on average over random vectors: counts of the blocks' scores in bins are
+        convolved, which stands for the sums over all combinations."""
+        x = draw.standard_normal((vectors, dims))
+        scores = self._scores(x / np.linalg.norm(x, axis=1, keepdims=True))
+        width = max(float(np.abs(s).max()) for s in scores) * 2 / BINS or 1.0
+        total = np.zeros(0)
+        for k in range(vectors):
+            sums = np.ones(1)
+            for s in scores:
+                counts = np.bincount((np.floor(s[k] / width) + BINS // 2).astype(int).clip(0, BINS - 1), minlength=BINS).astype(float)
+                size = len(sums) + BINS - 1
+                sums = np.fft.irfft(np.fft.rfft(sums, size) * np.fft.rfft(counts, size), size)
+            total = sums if not len(total) else total + sums
+        above = np.cumsum(total[::-1])[::-1] / vectors
+        at = int(np.flatnonzero(above >= min(expected, above[0] * (1 - 1e-9)))[-1])
+        return (at + 0.5 * self.blocks - self.blocks * (BINS // 2)) * width
 
     def _scores(self, x: np.ndarray) -> list[np.ndarray]:
         y = x @ self.turn
@@ -76,6 +92,14 @@ class ProductCode:
         return out
 
 
+def code_size(vectors: int, expected: int = EXPECTED, blocks: int = BLOCKS, directions: int = DIRECTIONS) -> tuple[int, int]:
+    """Blocks, and directions in each, for so many vectors: half a filter at least for each of their places in filters."""
+    wanted = expected * vectors / 2
+    while directions**blocks < wanted and (grown := int(np.ceil(wanted ** (1 / blocks)))) > MOST_DIRECTIONS:
+        blocks += 1
+    return blocks, directions if directions**blocks >= wanted else grown
+
+
 @lru_cache(8)
 def code_for(dims: int, blocks: int, directions: int, expected: int, least: int) -> ProductCode:
     return ProductCode(dims, blocks, directions, expected, least)
@@ -133,13 +157,14 @@ def _found(forest: Forest, counts: dict) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(reps, pa.int64()), pa.array([counts[r] for r in reps], pa.int64()), pa.array([forest.root(r) for r in reps], pa.int64())], names=["rep", "linked", "root"])
 
 
-def near_vectors(vectors: DataFrame, threshold: float = THRESHOLD, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label", blocks: int = BLOCKS, directions: int = DIRECTIONS, expected: int = EXPECTED, least: int = LEAST, tile: int = TILE) -> DataFrame:
+def near_vectors(vectors: DataFrame, threshold: float = THRESHOLD, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label", blocks: int | None = None, directions: int | None = None, expected: int = EXPECTED, least: int = LEAST, tile: int = TILE) -> DataFrame:
     """Per row: vec_id, n_links (other rows linked directly), component_id (smallest id reachable), kept.
 
     Rows with equal labels, not null, link at a cosine of ``threshold`` or more. A vector that is null, empty, zero or
     holds a null or a number that is not finite links with nothing, nor do vectors of different lengths. A row with a
     null id takes part and counts as a link; its own component is the smallest id that is not null. Repeated rows are
-    rows of their own; an empty table gives none; other columns are not read.
+    rows of their own; an empty table gives none; other columns are not read. blocks, directions: the code's, else by the
+    number of distinct vectors.
     """
     rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(label_col).cast("string").alias("label"), F.col(vector_col).cast("array<double>").alias("x"))
     finite = F.forall("x", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf"))) & F.exists("x", lambda v: v != 0)
@@ -147,6 +172,9 @@ def near_vectors(vectors: DataFrame, threshold: float = THRESHOLD, id_col: str =
     rows = rows.withColumn("x", F.when(usable, F.transform("x", lambda v: v + F.lit(0.0))))
     groups = materialize(rows.where("x is not null").groupBy("label", "x").agg(F.min("vec_id").alias("first_id"), F.count("*").alias("n")).withColumn("rep", F.monotonically_increasing_id()), "vectors")
 
+    if blocks is None or directions is None:
+        blocks, directions = code_size(groups.count(), expected)
+
     def codes(batches):
         for b in batches:
             rep, xs = b.column(0).to_pylist(), b.column(1).to_pylist()
