@@ -6,12 +6,15 @@ one at a tie. Equal strings have equal anchors, so only suffixes at anchors need
 1. Anchors whose bytes, with those on their left or those on their right, show in a second document are found from
    64-bit marks, which are packed in arrays and counted where their leading bits send them.
 2. The suffixes at these anchors, with as much text to their left as a string around them can hold, are dealt to
-   ranges of their leading bytes by splitters taken from a sample. A task sorts its range by multikey quicksort, the
-   suffixes as well as their left sides reversed, and compares neighbours, which gives classes of places that agree
-   on so many bytes to the right and to the left. Of a class, all but the places in the smallest document are covered.
-   Suffixes that agree on the anchor's bytes have one range, so no match crosses a border between tasks.
+   ranges of their 16 leading bytes by splitters taken from a sample. A task sorts its range by multikey quicksort on
+   eight bytes at a time, the suffixes as well as their left sides reversed, and compares neighbours, which gives classes
+   of places that agree on so many bytes to the right and to the left. Of a class, all but the places in the smallest
+   document are covered. A border between ranges lies between two different anchors, and strings of one class share
+   theirs, so there is nothing to compare across it.
 3. Covered stretches go back to their documents.
 
+The number of ranges follows the bytes of all texts, so what a task holds is bounded.
+
 Marks and suffixes that one batch holds several times leave it once, with the smallest document, so a passage that
 many documents share costs a task a row for each batch and not for each document.
 """
@@ -25,13 +28,17 @@ import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StringType, StructField, StructType
 
-from skipblocks.llm.common import documents, materialize, slices, trim
+from skipblocks.llm.common import discard, documents, materialize, slices, trim
 
 GRAM = 16
 SIDE = 17  # bytes beside an anchor's that a string shares on one side at least, if it is 50 long
 SEGMENT = 1 << 20
-SAMPLE = 50_000
+#: Leading bytes, taken by hash from the sampled ones, that the splitters of each range are chosen from, at most.
+SAMPLE = 200
+#: Bytes of texts for each range, about.
+RANGE_BYTES = 32 << 20
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 _PLACE = np.uint64((1 << 21) - 1)
 
@@ -51,7 +58,7 @@ def _words(x: np.ndarray) -> np.ndarray:
 
 
 class Anchors:
-    """place, and first and last start of the strings that name it; mark: 64 bits of anchor and sides; lead: its first eight bytes."""
+    """place, and first and last start of the strings that name it; mark: 64 bits of anchor and sides; lead: its 16 bytes."""
 
     __slots__ = ("place", "first", "last", "mark", "lead")
 
@@ -85,7 +92,7 @@ def _anchors(text: bytes, length: int) -> Anchors:
         return np.where(fits, own & np.uint64(255), np.uint64(0))
 
     mark = h[place] & ~np.uint64(0xFFFF) | beside(place - side) << np.uint64(8) | beside(place + GRAM)
-    return Anchors(place, begins, ends, mark, w[place])
+    return Anchors(place, begins, ends, mark, np.stack((w[place], w[place + 8]), 1).astype(">u8").view(f"S{GRAM}").ravel())
 
 
 def anchors(text: bytes, length: int) -> Anchors | None:
@@ -333,7 +340,8 @@ def _suffixes(length: int, splitters: np.ndarray, parts: int):
             if not kids:
                 continue
             right, left = np.concatenate(right), np.concatenate(left)
-            most, least, place, lead = (np.concatenate(x).astype(np.int64) if x is not leads else np.concatenate(x) for x in (most, least, places, leads))
+            most, least, place = (np.concatenate(x).astype(np.int64) for x in (most, least, places))
+            lead = np.concatenate(leads)
             kid, doc = np.concatenate(kids), np.concatenate(docs)
             # Of equal contexts the smallest document's goes on; in the others all of it is covered.
             whole = np.concatenate((right, left, most.astype(np.uint8)[:, None], least.astype(np.uint8)[:, None]), axis=1)
@@ -424,13 +432,14 @@ def repeated_spans(docs: DataFrame, length: int = 50, parts: int | None = None,
 
     def leads(batches):
         for some in _groups(batches):
-            found = [a.lead[(a.mark >> np.uint64(40)) % np.uint64(16) == 0] for r in some if (a := anchors(r[2], length)) is not None]
-            x = np.concatenate(found) if found else np.zeros(0, np.uint64)
-            yield pa.RecordBatch.from_arrays([pa.array((x ^ np.uint64(1 << 63)).view(np.int64), pa.int64())], names=["lead"])
+            found = [x.ljust(GRAM, b"\0") for r in some if (a := anchors(r[2], length)) is not None for x in a.lead[(a.mark >> np.uint64(40)) % np.uint64(16) == 0].tolist()]
+            yield pa.RecordBatch.from_arrays([pa.array(found, pa.binary())], names=["lead"])
 
-    sample = rows.where(F.pmod(F.xxhash64("kid"), F.lit(64)) == 0).limit(SAMPLE).mapInArrow(leads, "lead long")
-    cuts = sample.agg(F.percentile_approx("lead", [k / parts for k in range(1, parts)], 10_000)).first()[0] if parts > 1 else []
-    splitters = np.unique(np.array(cuts or [], np.int64)).view(np.uint64) ^ np.uint64(1 << 63)
+    parts = max(parts, -(-(sizes.agg(F.sum("n")).first()[0] or 0) // RANGE_BYTES))
+    sample = rows.where(F.pmod(F.xxhash64("kid"), F.lit(64)) == 0).mapInArrow(leads, "lead binary").withColumn("turn", F.xxhash64("lead", F.monotonically_increasing_id()))
+    found = sorted(bytes(r.lead) for r in sample.orderBy("turn").limit(SAMPLE * parts).collect())  # bounded by the ranges
+    cuts = sorted({found[k * len(found) // parts] for k in range(1, parts)}) if found else []
+    splitters = np.array(cuts, f"S{GRAM}")
 
     marked = rows.mapInArrow(_marks(length, parts), _DDL).repartitionById(parts, "part").mapInArrow(_shared_marks(parts), _DDL)
     marks = marked.repartitionById(parts, "part").mapInArrow(_by_document, _ANSWER).join(copies.select("kid", "doc_id"), ["kid", "doc_id"], "left_anti")
@@ -440,7 +449,9 @@ def repeated_spans(docs: DataFrame, length: int = 50, parts: int | None = None,
     placed = again.mapInArrow(_suffixes(length, splitters, parts), _DDL)
     spans = placed.repartitionById(max(ranges, parts), "part").mapInArrow(_spans(length, parts), _DDL).repartitionById(parts, "part").mapInArrow(_by_document, _ANSWER)
     whole = copies.select("kid", "doc_id", F.unhex(F.concat(F.lit("0" * 16), _little_endian("n"))).alias("payload"))
-    return materialize(spans.union(whole).withColumnRenamed("payload", "spans"), "spans")
+    out = materialize(spans.union(whole).withColumnRenamed("payload", "spans"), "spans")
+    discard(spark, sizes, copies)
+    return out
 
 
 def _little_endian(column: str):
@@ -494,14 +505,27 @@ def remove_repeats(docs: DataFrame, length: int = 50, id_col: str = "doc_id", te
 
 def cut_documents(docs: DataFrame, length: int = 50, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs, all rows and columns, with repeated bytes cut out of the text. Bytes left of a character that a cut went
-    through are dropped."""
-    spans = repeated_spans(docs, length, None, id_col, text_col).select(F.col("kid").alias("_kid"), F.col("doc_id").alias("_own"), F.col("spans").alias("_spans"))
-    names = docs.columns
+    through are dropped. A null text stays null; a row with a null id stays whole; rows with equal ids never cut each
+    other; an empty table gives none; columns may have any names."""
+    columns = docs.columns
+    numbered = [f"c{k}" for k in range(len(columns))]
+    own_id, own_text = (numbered[columns.index(c)] for c in (id_col, text_col))
+    at = columns.index(text_col)
+    schema = StructType([StructField(n, StringType() if n == own_text else f.dataType, f.nullable) for n, f in zip(numbered, docs.schema, strict=True)])
 
-    @F.udf("string")
-    def cut(text, own):
-        return None if text is None else _cut(text.encode(), own)[0].decode("utf-8", "ignore") if own else text
-
-    key = F.xxhash64(F.col(id_col).cast("long"), F.coalesce(F.col(text_col).cast("string").cast("binary"), F.lit(b"")))
-    joined = docs.join(spans, (key == spans["_kid"]) & (F.col(id_col).cast("long") == spans["_own"]), "left")
-    return joined.select(*[cut(F.col(text_col), F.col("_spans")).alias(n) if n == text_col else docs[n] for n in names])
+    def run(batches):
+        for b in slices(batches):
+            texts = b.column(at).to_pylist()
+            for k, own in enumerate(b.column(len(columns)).to_pylist()):
+                if own:
+                    texts[k] = _cut(texts[k].encode(), own)[0].decode("utf-8", "ignore")
+            rest = [b.column(k) for k in range(len(columns))]
+            rest[at] = pa.array(texts, pa.string())
+            yield pa.RecordBatch.from_arrays(rest, names=numbered)
+
+    # Columns go by number, so that no name can clash or be read as a path.
+    rows = docs.toDF(*numbered).withColumn(own_text, F.col(own_text).cast("string"))
+    key = F.xxhash64(F.col(own_id).cast("long"), F.coalesce(F.col(own_text).cast("binary"), F.lit(b"")))
+    spans = repeated_spans(docs, length, None, id_col, text_col).select("kid", F.col("doc_id").alias("own"), "spans")
+    joined = rows.join(spans, (key == F.col("kid")) & (F.col(own_id).cast("long") == F.col("own")), "left")
+    return joined.select(*numbered, "spans").mapInArrow(run, schema).toDF(*columns)

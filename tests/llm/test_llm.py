@@ -444,6 +444,49 @@ def test_forward_is_the_sum_over_segmentations():
     assert sum(len(p) * n for p, n in into.items()) == pytest.approx(5)
 
 
+def test_plain_lattice_score(spark):
+    """The vocabulary's own scores alone: all segmentations of whole small texts, summed."""
+    scores = lattice.unigram_scores(BPE)
+
+    def force(s):
+        return 1.0 if not s else sum(math.exp(scores[s[:k]]) * force(s[k:]) for k in range(1, len(s) + 1) if s[:k] in scores)
+
+    texts = ["the cat", "A  dog\nsat", "zq", "", None, "the the unseen", "é x1"]
+    rows = [(k, t) for k, t in enumerate(texts)] + [(2, "zq"), (None, "cat")]
+    got = lattice.score_documents(spark.createDataFrame(rows, "doc_id long, text string"), BPE).collect()
+    want = sorted((sum(math.log10(force(b" " + w)) for w in (t or "").encode().lower().split()) for _, t in rows))
+    assert sorted(r.lattice_score for r in got) == pytest.approx(want)
+    rng = random.Random(19)
+    both = {b: (p, rng.uniform(-5, -1)) for b, p in scores.items() if len(b) < 4}
+    one, two = (lattice.with_prefixes({b: p[k] for b, p in both.items()}) for k in range(2))
+    table_ = {b: both.get(b) for b in one}
+    for w in (b"the", b"antidote", b"zebra"):
+        assert lattice.both_forward(w, table_) == pytest.approx((lattice.forward(w, one), lattice.forward(w, two)))
+
+
+def test_code_grows_with_the_table():
+    assert caps.code_size(0) == caps.code_size(10_000) == (3, 64)
+    for n in (10**5, 10**7, 10**9):
+        blocks, directions = caps.code_size(n)
+        assert directions**blocks >= caps.EXPECTED * n / 2 and directions <= caps.MOST_DIRECTIONS
+    rng = np.random.default_rng(6)
+    x = rng.normal(size=(200, 64))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    for n in (10**4, 10**6):
+        code = caps.code_for(64, *caps.code_size(n), caps.EXPECTED, caps.LEAST)
+        assert 25 < np.mean([len(f) for f in code.decode(x)]) < 75
+
+
+def test_cut_documents_edges(spark):
+    passage = "a passage that is long enough to be found again in some other text here"
+    rows = [(1, passage + " one", 7, "a", 0), (2, "two " + passage, 7, "b", 0), (None, passage, 8, "c", 0), (3, None, 9, None, 0), (4, "", 9, "d", 0), (2, "two " + passage, 7, "b", 0)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, kid int, _spans string, `own.x` int")
+    cut = suffixes.cut_documents(df)
+    assert cut.columns == df.columns
+    assert sorted(((r[0], r[1], r[2]) for r in cut.collect()), key=key) == sorted([(1, passage + " one", 7), (2, "two ", 7), (2, "two ", 7), (3, None, 9), (4, "", 9), (None, passage, 8)], key=key)
+    assert suffixes.cut_documents(df.limit(0)).collect() == []
+
+
 def test_pieces_sum_to_one():
     assert math.fsum(math.exp(p) for p in lattice.unigram_scores(BPE).values()) == pytest.approx(1)
 
