@@ -65,6 +65,28 @@ def discard(spark: SparkSession, *tables: DataFrame) -> None:
     spark._jvm.System.gc()
 
 
+#: Bits of a membership table, and so 64 times the rows it has at most: it is small enough to broadcast at any size.
+MEMBER_BITS = 1 << 24
+
+
+def membership(hashes: DataFrame) -> DataFrame:
+    """(word, bits) of a bitmap that every value of the one column, a hash, sets a bit of; at most MEMBER_BITS / 64 rows."""
+    place = F.pmod(F.col(hashes.columns[0]), F.lit(MEMBER_BITS))
+    words = hashes.select(F.shiftright(place, 6).cast("int").alias("word"), F.expr(f"shiftleft(1L, CAST(pmod(`{hashes.columns[0]}`, 64) AS INT))").alias("bits"))
+    return materialize(words.groupBy("word").agg(F.bit_or("bits").alias("bits")), "members")
+
+
+def with_maybe(rows: DataFrame, column: str, members: DataFrame, name: str) -> DataFrame:
+    """rows with a boolean: false only if the hash in a column, or null, is surely no member. With many members all may
+    be: it saves work and decides nothing."""
+    word, bits = name + "_word", name + "_bits"
+    place = F.pmod(F.col(column), F.lit(MEMBER_BITS))
+    known = F.broadcast(members.select(F.col("word").alias(word), F.col("bits").alias(bits)))
+    joined = rows.join(known, F.shiftright(place, 6).cast("int") == F.col(word), "left")
+    hit = F.expr(f"coalesce(shiftrightunsigned({bits}, CAST(pmod({column}, 64) AS INT)) & 1L = 1L, false)")
+    return joined.withColumn(name, hit).drop(word, bits)
+
+
 def filesystem(uri: str) -> tuple[pafs.FileSystem, str]:
     """A file system and path for a URI of any store that pyarrow knows; plain paths are local."""
     if "://" not in uri:

@@ -21,7 +21,7 @@ import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from skipblocks.llm.common import discard, documents, materialize, slices
+from skipblocks.llm.common import discard, documents, materialize, membership, slices, with_maybe
 from skipblocks.llm.graph import Forest, components
 
 SEED = 42
@@ -512,7 +512,7 @@ def _named_prints(docs: DataFrame, size: int, similarity: float, bits: int, band
     A first round tries each text with the nearest that leads one of its shards, of the first bands alone; a second one
     with its nearest in another group than those links made; the last one tries all near pairs of a shard that are not in
     one group by then, so a large group of copies costs few pairs. From the second round on only shards that hold several
-    groups are looked at. Texts are shuffled once, packed, and only those with a shard in common with another are kept.
+    groups are looked at. Texts with a shard in common with another are shuffled once, packed.
     """
     spark = docs.sparkSession
     prints = materialize(wide_fingerprints(docs, size, bits, bands, band_hashes, id_col, text_col), "prints")
@@ -521,7 +521,8 @@ def _named_prints(docs: DataFrame, size: int, similarity: float, bits: int, band
     reps = shared.select(F.col("rep").alias("node")).distinct()
     firsts = prints.where("keys is not null").join(reps, "node", "left_semi").groupBy("node")
     carried = materialize(firsts.agg(F.min("doc_id").alias("doc_id"), F.first("fp").alias("fp"), F.first("places").alias("places"), F.first("keys").alias("keys")), "carried")
-    rows = _with_print(docs, id_col, text_col).select("doc_id", F.col("print").alias("node"), "text").mapInArrow(_packed_texts, "doc_id long, node long, text binary")
+    rows = with_maybe(_with_print(docs, id_col, text_col).select("doc_id", F.col("print").alias("node"), "text"), "node", membership(carried.select("node")), "maybe")
+    rows = rows.where("maybe").select("doc_id", "node", "text").mapInArrow(_packed_texts, "doc_id long, node long, text binary")
     texts = rows.join(carried.select("node", "doc_id"), ["node", "doc_id"]).groupBy("node").agg(F.first("text").alias("text"))
     texts = materialize(texts, "texts")
     discard(spark)
@@ -585,14 +586,20 @@ def keep_one_of_each(docs: DataFrame, size: int = 5, similarity: float = 0.8, id
     """The rows of docs, all columns, that stand for their component: smallest id and, of its texts, the smallest hash.
     Of rows that repeat both id and text one stays. Rows with a null id stay: nothing says which of them is another's copy.
     A null text counts as one without words. An empty table gives none; columns may have any names."""
-    members = _members(docs, size, similarity, WIDE_BITS, BANDS, BAND_HASHES, id_col, text_col)
+    members = materialize(_members(docs, size, similarity, WIDE_BITS, BANDS, BAND_HASHES, id_col, text_col), "members")
     extra = "_" * (1 + max(map(len, docs.columns)))
-    own_id, own_print, turn = extra + "id", extra + "print", extra + "turn"
-    gone = members.where("doc_id <> component_id or print <> component_print").select(F.col("doc_id").alias(own_id), F.col("print").alias(own_print)).distinct()
-    # A row without an id gets a print of its own, so it meets no other and such rows spread over all tasks.
+    own_id, own_print, own_hash, turn, maybe = (extra + x for x in ("id", "print", "hash", "turn", "maybe"))
+    gone = members.where("doc_id <> component_id or print <> component_print").select("doc_id", "print").distinct()
+    gone = materialize(gone, "gone")
+    again = members.groupBy("doc_id", "print").agg(F.count("*").alias("n")).where("n > 1").select("doc_id", "print")
+    # Rows that are surely neither to go nor repeated pass where they are; only the others are shuffled.
+    held = membership(gone.union(again).select(F.xxhash64("doc_id", "print").alias("h")))
     text_print = F.xxhash64(F.coalesce(F.col(f"`{text_col}`").cast("string").cast("binary"), F.lit(b"")))
-    some_id = F.col(f"`{id_col}`").cast("long")
-    marked = docs.withColumn(own_id, some_id).withColumn(own_print, F.when(some_id.isNull(), F.monotonically_increasing_id()).otherwise(text_print))
-    kept = marked.join(materialize(gone, "gone"), [own_id, own_print], "left_anti")
-    first = F.row_number().over(Window.partitionBy(own_id, own_print).orderBy(own_print))
-    return kept.withColumn(turn, first).where(F.col(turn) == 1).select(*[F.col(f"`{c}`") for c in docs.columns])
+    marked = docs.withColumn(own_id, F.col(f"`{id_col}`").cast("long")).withColumn(own_print, text_print)
+    marked = with_maybe(marked.withColumn(own_hash, F.when(F.col(own_id).isNotNull(), F.xxhash64(own_id, own_print))), own_hash, held, maybe)
+    columns = [F.col(f"`{c}`") for c in docs.columns]
+    named = gone.select(F.col("doc_id").alias(own_id), F.col("print").alias(own_print))
+    left = marked.where(F.col(maybe)).join(named, [own_id, own_print], "left_anti")
+    first = F.row_number().over(Window.partitionBy(own_id, own_print).orderBy(own_hash))
+    left = left.withColumn(turn, first).where(F.col(turn) == 1).select(*columns)
+    return marked.where(~F.col(maybe)).select(*columns).union(left)

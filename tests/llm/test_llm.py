@@ -761,3 +761,14 @@ def test_every_notice_is_found():
         got = rare.scan([w.encode() for w in words], rare.known.intersection(w.encode() for w in words))
         assert label in {x for x, *_ in got}
         assert max(s for x, _, s in got if x == label) == pytest.approx(1)
+
+
+def test_membership(spark):
+    from skipblocks.llm import common
+
+    rng = random.Random(20)
+    inside = [rng.getrandbits(64) - (1 << 63) for _ in range(500)]
+    members = common.membership(spark.createDataFrame([(x,) for x in inside], "h long"))
+    rows = inside + [rng.getrandbits(64) - (1 << 63) for _ in range(2000)] + [None]
+    got = common.with_maybe(spark.createDataFrame([(x,) for x in rows], "x long"), "x", members, "maybe").collect()
+    assert {r.x for r in got if r.maybe} >= set(inside) and sum(r.maybe for r in got) < 520 and not any(r.maybe for r in got if r.x is None)
