@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from skipblocks import implication
 from skipblocks.features import Feature, FeatureSet
 from skipblocks.predicates import Conjunction, Predicate
+from skipblocks.storage import written
 from skipblocks.workload import Query
 
 
@@ -103,15 +104,20 @@ def mine_fpgrowth(tx: DataFrame, min_queries: int) -> DataFrame:
     return model.freqItemsets.select(F.sort_array("items").alias("items"), F.col("freq").cast("long").alias("freq")).where(F.col("freq") >= min_queries)
 
 
-def mine_levelwise(tx: DataFrame, min_queries: int, max_len: int = 3) -> DataFrame:
-    """(items, freq) level by level: sets of a query are joined with its later items, then counted."""
+def mine_levelwise(tx: DataFrame, min_queries: int, max_len: int | None = None) -> DataFrame:
+    """(items, freq) level by level, until no set of a level is frequent: sets of a query are joined with its later items,
+    then counted."""
     each = tx.select("query_id", F.explode("items").alias("item"))
-    level = each.select("query_id", F.array("item").alias("items"))
-    out = None
-    for _ in range(max_len):
-        counts = level.groupBy("items").agg(F.count("*").alias("freq")).where(F.col("freq") >= min_queries)
-        out = counts if out is None else out.union(counts)
-        level = level.join(counts.select("items"), "items").join(each, "query_id").where(F.col("item") > F.element_at("items", -1)).select("query_id", F.concat("items", F.array("item")).alias("items"))
+    level, out, length = each.select("query_id", F.array("item").alias("items")), None, 0
+    while max_len is None or length < max_len:
+        counts = written(level.groupBy("items").agg(F.count("*").alias("freq")).where(F.col("freq") >= min_queries), "level")
+        out, length = counts if out is None else out.union(counts), length + 1
+        if counts.isEmpty():
+            break
+        if length == 1:
+            each = each.join(counts.select(F.col("items")[0].alias("item")), "item").select("query_id", "item")
+        kept = level.join(counts.select("items"), "items").join(each, "query_id").where(F.col("item") > F.element_at("items", -1))
+        level = written(kept.select("query_id", F.concat("items", F.array("item")).alias("items")), "level")
     return out
 
 
@@ -141,8 +147,8 @@ def select_features(w: Workload, kept: list[Candidate], max_features: int, versi
     return FeatureSet(tuple(Feature(w.conjunction(c.items), weight(c), c.gain) for c in best), version)
 
 
-def analyze(log: Sequence[Query], max_features: int, min_queries: int, exclude_columns: Sequence[str] = (), max_len: int | None = 4) -> FeatureSet:
-    """The whole analysis. exclude_columns: those the coarse partitions serve."""
+def analyze(log: Sequence[Query], max_features: int, min_queries: int, exclude_columns: Sequence[str] = (), max_len: int | None = None) -> FeatureSet:
+    """The whole analysis. exclude_columns: those the coarse partitions serve. max_len: none, sets of any size are mined."""
     w = Workload(log, exclude_columns)
     return select_features(w, drop_redundant(w, mine(w, min_queries, max_len), min_queries), max_features)
 

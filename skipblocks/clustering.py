@@ -19,6 +19,11 @@ from pyspark.sql import functions as F
 
 from skipblocks.features import to_int, to_words
 from skipblocks.objective import merge_delta
+from skipblocks.reduction import joined_vectors, mask_to_limit
+
+
+#: Vectors that a partition is clustered from, at most; the published bound on what to expect.
+MOST_VECTORS = 10_000
 
 
 @dataclass
@@ -198,15 +203,24 @@ def _fold(clusters: list[Cluster], weights: Sequence[int], min_rows: int) -> lis
     return full
 
 
-def bottom_up(counts: DataFrame, weights: Sequence[int], min_rows: int, engine: str = "nearest", fold_leftover: bool = False) -> DataFrame:
-    """counts: (part_key, fv, n). Gives (part_key, fv, block_no, union_vec, block_rows); partitions go in parallel."""
+def bottom_up(counts: DataFrame, weights: Sequence[int], min_rows: int, engine: str = "nearest", fold_leftover: bool = False, most_vectors: int | None = MOST_VECTORS) -> DataFrame:
+    """counts: (part_key, fv, n). Gives (part_key, fv, block_no, union_vec, block_rows); partitions go in parallel. Where a
+    partition has more vectors than ``most_vectors``, those that differ only in the lightest features start as one."""
     weights = tuple(weights)
 
     def make(vectors, n):
         found = ENGINES[engine](vectors, n, weights, min_rows)
         return _fold(found, weights, min_rows) if fold_leftover else found
 
-    return _grouped(counts, make, len(weights))
+    most = counts.groupBy("part_key").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    if most_vectors is None or most <= most_vectors:
+        return _grouped(counts, make, len(weights))
+    started = mask_to_limit(counts, weights, most_vectors)
+    starts = started.groupBy("part_key", "start").agg(joined_vectors(started, "fv").alias("fv"), F.sum("n").cast("long").alias("n"))
+    # Two starts may have one union; they are clustered as one vector.
+    made = _grouped(starts.groupBy("part_key", "fv").agg(F.sum("n").cast("long").alias("n")), make, len(weights))
+    named = starts.select("part_key", "start", F.col("fv").alias("union")).join(made.withColumnRenamed("fv", "union"), ["part_key", "union"])
+    return started.select("part_key", "start", "fv").join(named.drop("union"), ["part_key", "start"]).select("part_key", "fv", "block_no", "union_vec", "block_rows")
 
 
 def k_way(counts: DataFrame, weights: Sequence[int], k: int, engine: str = "nearest") -> DataFrame:

@@ -133,8 +133,8 @@ def ablations(spark: SparkSession, df: DataFrame, train, test, min_rows: int, ma
     """Feature blocks as they are, with other feature choices, and with other ways to group vectors."""
     dates = ("o_orderdate", "l_shipdate")
     w = analyzer.Workload(train, dates)
-    sets = analyzer.mine(w, min_queries, 4)
-    raw = analyzer.mine(w, min_queries, 4, raw=True)
+    sets = analyzer.mine(w, min_queries)
+    raw = analyzer.mine(w, min_queries, raw=True)
     fs = analyzer.select_features(w, analyzer.drop_redundant(w, sets, min_queries), max_features)
     choices = {"feature_blocks": fs, "closed_sets": analyzer.as_features(w, sets, analyzer.closed(sets), max_features), "maximal_sets": analyzer.as_features(w, sets, analyzer.maximal(sets), max_features), "no_augmentation": analyzer.select_features(w, analyzer.drop_redundant(w, raw, min_queries), max_features)}
     needed, rows, key = metrics.needed_rows(df, test), [], month_key("o_orderdate")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Sequence
 from dataclasses import dataclass, field
 
@@ -10,16 +11,16 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
 from skipblocks import blockmap, clustering
-from skipblocks.catalog import PACKED, BlockCatalog, describe
-from skipblocks.features import FeatureSet, featurize
-from skipblocks.parsing import filters_of, parse_filter
+from skipblocks.catalog import PACKED, BlockCatalog, describe, from_footers
+from skipblocks.features import FeatureSet, featurize, to_int
+from skipblocks.parsing import parse_filter, scan_filters
 from skipblocks.predicates import Conjunction
 from skipblocks.reduction import count_vectors
 from skipblocks.skipping import TIERS, ScanPlan, plan_scan
 from skipblocks.storage import fresh
 
-#: Above this share of blocks, a scan reads the folder instead of a list of files.
-FOLDER_SHARE = 0.5
+#: Rows that a writing task gets, about; blocks smaller than that share a task.
+TASK_ROWS = 100_000
 
 
 @dataclass
@@ -55,13 +56,32 @@ class BlockedTable:
         return self.read(self.plan(Conjunction(())))
 
     def sql(self, text: str, name: str = "blocked", tiers: Sequence[str] = TIERS) -> DataFrame:
-        """A query over the table, called ``name`` in it: its filters are taken from its plan, the surviving blocks are
-        put in the table's place, and it is planned again."""
-        self.spark.createDataFrame([], self.schema).createOrReplaceTempView(name)
-        found = filters_of(self.spark.sql(text))
-        self.read(self.plan(found, tiers)).createOrReplaceTempView(name)
+        """A query over the table, called ``name`` in it. It is planned over an empty stand-in first: every scan has its own
+        filter then, and the blocks that any of the scans may need take the stand-in's place. All filters stay in the
+        query, so what a scan reads for another one's sake is dropped again."""
+        root = fresh(self.spark, "standin")
+        self.spark.createDataFrame([], self.schema).write.parquet(root)
+        self.spark.read.schema(self.schema).parquet(root).createOrReplaceTempView(name)
+        scans = scan_filters(self.spark.sql(text), root.rsplit("/", 1)[1])
+        plans = [self.plan(c, tiers) for c in scans]
+        needed = {b.path for p in plans for b in p.blocks}
+        blocks = tuple(b for b in self.catalog.blocks if b.path in needed)
+        total = len(self.catalog.blocks)
+        self.read(ScanPlan(blocks, {"scans": total - len(blocks)}, self.catalog.n_rows, total)).createOrReplaceTempView(name)
         return self.spark.sql(text)
 
+    def save(self, path: str, done: int | None = None) -> None:
+        """Writes all that ``open`` needs. done: the last batch of a stream that the table holds."""
+        own = {"root": self.root, "schema": self.schema.json(), "coarse": self.coarse, "ranges_on": self.ranges_on, "min_rows": self.min_rows, "built_value": self.built_value, "done": done}
+        self.catalog.save(self.spark, path, own)
+
+    @staticmethod
+    def open(spark: SparkSession, path: str, part_key: Column | None = None) -> BlockedTable:
+        """The table that was saved last under a path. part_key: the coarse partition's expression, needed for upkeep only."""
+        catalog = BlockCatalog.load(spark, path)
+        own = catalog.more
+        return BlockedTable(spark, own["root"], StructType.fromJson(json.loads(own["schema"])), catalog, own["coarse"], part_key, own["ranges_on"], own["min_rows"], own["built_value"])
+
     def value(self) -> int:
         from skipblocks.objective import layout_value
 
@@ -89,16 +109,19 @@ def feature_blocks(df: DataFrame, fs: FeatureSet, min_rows: int, coarse: str | N
     counts = count_vectors(rows, key)
     made = assignment(counts, fs.weights, min_rows) if assignment else clustering.bottom_up(counts, fs.weights, min_rows, engine, fold_leftover)
     made = made.cache()  # a row for each distinct vector
-    n_blocks = made.select("part_key", "block_no").distinct().count()
+    found = made.select("part_key", "block_no", "union_vec", "block_rows").distinct().collect()  # a row for each block
+    unions = {(r.part_key, r.block_no): to_int(list(r.union_vec) if isinstance(r.union_vec, list) else r.union_vec) for r in found}
     routed = blockmap.route(rows, blockmap.build(made, min_rows), key)
-    write_blocks(routed, root, df.columns, min(n_blocks, 2000), bloom_on=bloom_on, values=2 * min_rows)
+    n_rows = sum(r.block_rows for r in found)
+    write_blocks(routed, root, df.columns, min(len(found) + n_rows // max(1, 2 * min_rows), -(-n_rows // max(min_rows, TASK_ROWS))), bloom_on=bloom_on, values=2 * min_rows)
     made.unpersist()
-    return open_blocks(spark, root, df.schema, fs, min_rows, coarse, part_key, list(ranges_on))
+    return open_blocks(spark, root, df.schema, fs, min_rows, coarse, part_key, list(ranges_on), unions)
 
 
-def open_blocks(spark: SparkSession, root: str, schema: StructType, fs: FeatureSet, min_rows: int, coarse: str | None, part_key: Column | None, ranges_on: list[str]) -> BlockedTable:
+def open_blocks(spark: SparkSession, root: str, schema: StructType, fs: FeatureSet, min_rows: int, coarse: str | None, part_key: Column | None, ranges_on: list[str], unions: dict | None = None) -> BlockedTable:
+    """unions: each block's vector as the clustering left it; then the files' footers tell the rest and no row is read."""
     columns = list(dict.fromkeys([*ranges_on, *([coarse] if coarse else [])]))
-    blocks = describe(spark, root, None, schema, fs, columns, PACKED)
+    blocks = describe(spark, root, None, schema, fs, columns, PACKED) if unions is None else from_footers(spark, root, schema, fs, columns, PACKED, unions)
     table = BlockedTable(spark, root, schema, BlockCatalog({fs.version: fs}, blocks), coarse, part_key, columns, min_rows)
     table.built_value = table.value()
     return table

@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from skipblocks import layouts
-from skipblocks.catalog import TAIL, BlockCatalog, BlockRef, describe
+from skipblocks.catalog import PACKED, TAIL, BlockCatalog, BlockRef, describe, from_footers
 from skipblocks.features import FeatureSet
 from skipblocks.layouts import BlockedTable
 from skipblocks.predicates import Conjunction
@@ -30,7 +30,10 @@ def insert(table: BlockedTable, rows: DataFrame, tail_rows: int | None = None) -
     root = fresh(table.spark, "tail")
     key = table.part_key if table.part_key is not None else F.lit("all")
     ready = rows.select(*table.schema.names).withColumn("part_key", F.coalesce(key.cast("string"), F.lit("none")))
-    ready.repartition("part_key").write.option("maxRecordsPerFile", size).partitionBy("part_key").parquet(root)
+    # Rows of a partition are spread over as many tasks as blocks they fill, so a large one is no single task's.
+    sizes = ready.groupBy("part_key").agg(F.ceil(F.count("*") / size).cast("int").alias("_shares"))  # a row for each partition
+    spread = ready.join(sizes, "part_key").withColumn("_share", F.pmod(F.xxhash64(*table.schema.names), F.col("_shares"))).drop("_shares")
+    spread.repartition("part_key", "_share").drop("_share").write.option("maxRecordsPerFile", size).partitionBy("part_key").parquet(root)
     return _with(table, table.catalog.blocks + describe(table.spark, root, None, table.schema, fs, table.ranges_on, TAIL))
 
 
@@ -62,23 +65,23 @@ def rebuild(table: BlockedTable, fs: FeatureSet | None = None) -> BlockedTable:
     return layouts.feature_blocks(table.all_rows(), replace(fs, version=max(table.catalog.features) + 1), table.min_rows, table.coarse, table.part_key, table.ranges_on)
 
 
-def _rewrite(table: BlockedTable, touched: list[BlockRef], change) -> tuple[list[BlockRef], list[BlockRef]]:
-    """Rows of the touched blocks, changed and written as files of their own. Gives the new entries, described anew, and
-    the old ones they stand for, in the same order."""
-    new, old = [], []
+def _rewrite(table: BlockedTable, touched: list[BlockRef], change, looked_at: bool = True) -> list[tuple[BlockRef, BlockRef]]:
+    """Rows of the touched blocks, changed and written as files of their own: (new entry, the old one it stands for).
+    looked_at: vectors and ranges are worked out again, else only the footers are read and these are left open."""
     root = fresh(table.spark, "rewrite")
-    rows = table.spark.read.schema(table.schema).parquet(*[b.path for b in touched]).withColumn("_from", F.col("_metadata.file_path"))
-    numbers = {b.path: k for k, b in enumerate(touched)}
-    lookup = F.create_map(*[F.lit(x) for item in numbers.items() for x in item])
-    out = change(rows).withColumn("part_key", F.lit("x")).withColumn("block_no", F.concat(lookup[F.col("_from")].cast("string"), F.lit("-0")))
+    rows = table.spark.read.schema(table.schema).parquet(*[b.path for b in touched]).withColumn("_from", F.substring_index("_metadata.file_path", "/", -3))
+    numbers = table.spark.createDataFrame([("/".join(b.path.split("/")[-3:]), k) for k, b in enumerate(touched)], "_from string, _number int")  # a row for each touched block
+    out = change(rows).join(numbers, "_from").withColumn("part_key", F.lit("x")).withColumn("block_no", F.concat(F.col("_number").cast("string"), F.lit("-0")))
     out.repartition(len(touched), "block_no").select("part_key", "block_no", *table.schema.names).write.partitionBy("part_key", "block_no").parquet(root)
+    found = []
     for version in {b.version for b in touched}:
-        for b in describe(table.spark, root, None, table.schema, table.catalog.features[version], table.ranges_on):
+        fs = table.catalog.features[version]
+        made = describe(table.spark, root, None, table.schema, fs, table.ranges_on) if looked_at else from_footers(table.spark, root, table.schema, fs, [], PACKED, {})
+        for b in made:
             origin = touched[b.block_no]
             if origin.version == version:
-                new.append(replace(b, part_key=origin.part_key, block_no=origin.block_no, state=origin.state))
-                old.append(origin)
-    return new, old
+                found.append((replace(b, part_key=origin.part_key, block_no=origin.block_no, state=origin.state), origin))
+    return found
 
 
 def _touched(table: BlockedTable, query: Conjunction) -> list[BlockRef]:
@@ -90,20 +93,20 @@ def delete(table: BlockedTable, query: Conjunction) -> BlockedTable:
     touched = _touched(table, query)
     if not touched:
         return table
-    new, old = _rewrite(table, touched, lambda rows: rows.where(~query.to_column()))
-    kept = [replace(n, union=o.union, ranges=o.ranges) for n, o in zip(new, old, strict=True)]
+    kept = [replace(n, union=o.union, ranges=o.ranges) for n, o in _rewrite(table, touched, lambda rows: rows.where(~query.to_column()), False)]
     gone = {b.path for b in touched}
     return _with(table, [b for b in table.catalog.blocks if b.path not in gone] + kept)
 
 
 def update(table: BlockedTable, query: Conjunction, change: Mapping[str, Column], mode: str = "check") -> BlockedTable:
     """Columns of the matching rows get new values. ``check`` works out the touched blocks' vectors and ranges again,
-    ``invalidate`` gives them up, which costs nothing now and skips nothing later."""
+    ``invalidate`` gives them up: no row is looked at now, and the block is read by every query later."""
     touched = _touched(table, query)
     if not touched:
         return table
     hit = query.to_column()
-    new, _ = _rewrite(table, touched, lambda rows: rows.withColumn("_hit", hit).withColumns({c: F.when(F.col("_hit"), v).otherwise(F.col(c)) for c, v in change.items()}).drop("_hit"))
+    changed = lambda rows: rows.withColumn("_hit", hit).withColumns({c: F.when(F.col("_hit"), v).otherwise(F.col(c)) for c, v in change.items()}).drop("_hit")
+    new = [n for n, _ in _rewrite(table, touched, changed, mode == "check")]
     gone = {b.path for b in touched}
     out = BlockCatalog(table.catalog.features, [b for b in table.catalog.blocks if b.path not in gone] + new)
     return replace(table, catalog=out.invalidated({b.path for b in new}) if mode == "invalidate" else out)

@@ -19,10 +19,6 @@ def _tx_sql(w: analyzer.Workload, items) -> str:
     return f"(VALUES {', '.join(rows)}) AS tx(query_id, item)"
 
 
-def _edges_sql(w: analyzer.Workload) -> str:
-    return f"(VALUES {', '.join(f'({a}, {b})' for a in w.general for b in sorted(w.general[a]))}) AS edge(specific_id, general_id)"
-
-
 @query("wl_predicate_counts", f"SELECT pred, count(DISTINCT query_id) AS n_queries FROM {EVENTS_SQL} GROUP BY pred")
 def predicate_counts(spark, sf_dir):
     return loganalysis.predicate_counts(workload.frame(spark, EVENTS))
@@ -55,12 +51,34 @@ def stability(spark, sf_dir):
     return loganalysis.stability(workload.frame(spark, EVENTS)).withColumn("query_share", F.round("query_share", 9))
 
 
-@query("wl_implication_edges", f"SELECT specific_id::INT AS specific_id, general_id::INT AS general_id FROM {_edges_sql(MINE)}")
+def _literals_sql(w: analyzer.Workload) -> str:
+    """The vocabulary's literals as rows: kind, column, values or interval, text."""
+    num = lambda v: "NULL" if v is None else repr(float(v))
+    rows = []
+    for k, p in enumerate(w.vocabulary):
+        for x in p.literals:
+            values = "[" + ", ".join(P.sql_value(str(v), "duck") for v in (x.values if isinstance(x, P.In) else ())) + "]"
+            interval = f"{num(x.low)}, {num(x.high)}, {x.low_open}, {x.high_open}" if isinstance(x, P.Range) else "NULL, NULL, false, false"
+            column = x.column if isinstance(x, P.In | P.Range) else x.sql()
+            rows.append(f"({k}, '{type(x).__name__}', {P.sql_value(column, 'duck')}, {values}::VARCHAR[], {interval}, {P.sql_value(x.sql(), 'duck')})")
+    return f"(VALUES {', '.join(rows)}) AS lit(pred, kind, col, vals, lo, hi, lo_open, hi_open, txt)"
+
+
+def _rules_sql(w: analyzer.Workload) -> str:
+    """Edges by the rules themselves: a predicate is stricter if each of its literals lies within one of the other's."""
+    return f"""lit AS (SELECT * FROM {_literals_sql(w)}), within AS (
+      SELECT a.pred AS a, a.txt, b.pred AS b FROM lit a JOIN lit b ON a.txt = b.txt OR (a.col = b.col AND a.kind = b.kind AND (
+        (a.kind = 'In' AND list_has_all(b.vals, a.vals))
+        OR (a.kind = 'Range' AND (b.lo IS NULL OR a.lo > b.lo OR (a.lo = b.lo AND (a.lo_open OR NOT b.lo_open))) AND (b.hi IS NULL OR a.hi < b.hi OR (a.hi = b.hi AND (a.hi_open OR NOT b.hi_open)))))))
+    , edge AS (SELECT a AS specific_id, b AS general_id FROM (SELECT a, b, count(DISTINCT txt) AS n FROM within GROUP BY a, b) JOIN (SELECT pred, count(*) AS m FROM lit GROUP BY pred) ON pred = a WHERE n = m)"""
+
+
+@query("wl_implication_edges", f"WITH {_rules_sql(MINE)} SELECT specific_id::INT AS specific_id, general_id::INT AS general_id FROM edge")
 def implication_edges(spark, sf_dir):
     return implication.edges(spark, MINE.vocabulary)
 
 
-@query("wl_augmented", f"SELECT query_id::BIGINT AS query_id, list(DISTINCT general_id ORDER BY general_id)::VARCHAR AS items FROM {_tx_sql(MINE, MINE.raw)} JOIN {_edges_sql(MINE)} ON item = specific_id GROUP BY query_id")
+@query("wl_augmented", f"WITH {_rules_sql(MINE)} SELECT query_id::BIGINT AS query_id, list(DISTINCT general_id ORDER BY general_id)::VARCHAR AS items FROM {_tx_sql(MINE, MINE.raw)} JOIN edge ON item = specific_id GROUP BY query_id")
 def augmented(spark, sf_dir):
     from pyspark.sql import functions as F
 
@@ -69,15 +87,16 @@ def augmented(spark, sf_dir):
     return out.select("query_id", F.concat(F.lit("["), F.concat_ws(", ", F.transform("items", lambda x: x.cast("string"))), F.lit("]")).alias("items"))
 
 
-_SETS_SQL = """WITH tx AS (SELECT * FROM {tx}), one AS (SELECT item AS a, count(*) AS freq FROM tx GROUP BY item HAVING count(*) >= {n}),
-two AS (SELECT x.item AS a, y.item AS b, count(*) AS freq FROM tx x JOIN tx y ON x.query_id = y.query_id AND x.item < y.item GROUP BY ALL HAVING count(*) >= {n}),
-three AS (SELECT x.item AS a, y.item AS b, z.item AS c, count(*) AS freq FROM tx x JOIN tx y ON x.query_id = y.query_id AND x.item < y.item JOIN tx z ON x.query_id = z.query_id AND y.item < z.item GROUP BY ALL HAVING count(*) >= {n})
-SELECT a::VARCHAR AS items, freq FROM one UNION ALL SELECT a || ',' || b, freq FROM two UNION ALL SELECT a || ',' || b || ',' || c, freq FROM three"""
+#: Frequent sets of every size: each is a frequent one and a later item.
+_SETS = """tx AS (SELECT DISTINCT * FROM {tx}), one AS (SELECT item, list(query_id) AS qs FROM tx GROUP BY item HAVING count(*) >= {n}),
+sets AS (SELECT [item] AS s, item AS last, qs FROM one
+  UNION ALL SELECT list_append(s, item), item, list_intersect(sets.qs, one.qs) FROM sets JOIN one ON item > last AND len(list_intersect(sets.qs, one.qs)) >= {n})"""
+_SETS_SQL = "WITH RECURSIVE " + _SETS + " SELECT array_to_string(s, ',') AS items, len(qs)::BIGINT AS freq FROM sets"
 
 
 @query("wl_frequent_sets", _SETS_SQL.format(tx=_tx_sql(MINE, MINE.augmented()), n=MIN))
 def frequent_sets(spark, sf_dir):
-    found = analyzer.mine(MINE, MIN, 3, reduced=False)
+    found = analyzer.mine(MINE, MIN, reduced=False)
     return spark.createDataFrame([(",".join(map(str, s)), b.bit_count()) for s, b in found.items()], "items string, freq long")
 
 
@@ -92,12 +111,12 @@ def frequent_levelwise(spark, sf_dir):
 def frequent_fpgrowth(spark, sf_dir):
     from pyspark.sql import functions as F
 
-    return analyzer.mine_fpgrowth(analyzer.transactions(spark, MINE), MIN).where(F.size("items") <= 3).select(F.concat_ws(",", F.transform("items", lambda x: x.cast("string"))).alias("items"), "freq")
+    return analyzer.mine_fpgrowth(analyzer.transactions(spark, MINE), MIN).select(F.concat_ws(",", F.transform("items", lambda x: x.cast("string"))).alias("items"), "freq")
 
 
 @query("wl_no_augment", _SETS_SQL.format(tx=_tx_sql(MINE, MINE.raw), n=MIN))
 def no_augment(spark, sf_dir):
-    found = analyzer.mine(MINE, MIN, 3, reduced=False, raw=True)
+    found = analyzer.mine(MINE, MIN, reduced=False, raw=True)
     return spark.createDataFrame([(",".join(map(str, s)), b.bit_count()) for s, b in found.items()], "items string, freq long")
 
 
@@ -118,13 +137,34 @@ def features_toy(spark, sf_dir):
     return spark.createDataFrame(rows, "min_queries int, filter string, weight long, gain long")
 
 
-@query("wl_features")
+FULL = analyzer.Workload(workload.generate(100, 1), ("o_orderdate", "l_shipdate"))
+
+
+def _features_sql(w: analyzer.Workload, n: int, most: int) -> str:
+    """From the raw log to features: rules, augmentation, reduced frequent sets, elimination in order, selection."""
+    names = ", ".join(f"({k}, {P.sql_value(p.text, 'duck')})" for k, p in enumerate(w.vocabulary))
+    sets = _SETS.replace("tx AS (SELECT DISTINCT * FROM {tx})", "tx AS (SELECT DISTINCT query_id, general_id AS item FROM raw JOIN edge ON item = specific_id)").format(n=n)
+    return f"""WITH RECURSIVE raw AS (SELECT * FROM {_tx_sql(w, w.raw)}), {_rules_sql(w)}, {sets},
+    member AS (SELECT s, unnest(s) AS x FROM sets), names AS (SELECT * FROM (VALUES {names}) AS v(x, txt)),
+    reduced AS (SELECT s, qs FROM sets WHERE NOT EXISTS (SELECT 1 FROM edge WHERE specific_id <> general_id AND list_contains(s, specific_id) AND list_contains(s, general_id)
+      AND (specific_id < general_id OR NOT EXISTS (SELECT 1 FROM edge back WHERE back.specific_id = edge.general_id AND back.general_id = edge.specific_id)))),
+    general AS (SELECT m.s, list(DISTINCT general_id) AS g FROM member m JOIN edge ON specific_id = x GROUP BY m.s),
+    texts AS (SELECT s, string_agg('(' || txt || ')', ' AND ' ORDER BY x) AS txt FROM member JOIN names USING (x) GROUP BY s),
+    ranked AS (SELECT r.s, r.qs, txt, row_number() OVER (ORDER BY len(r.qs), (SELECT count(*) FROM reduced o JOIN general g ON g.s = o.s WHERE o.s <> r.s AND list_has_all(g.g, r.s)), txt) AS pos FROM reduced r JOIN texts t ON t.s = r.s),
+    step AS (SELECT 0::BIGINT AS pos, []::INTEGER[] AS covered, 0::BIGINT AS gain
+      UNION ALL SELECT pos, CASE WHEN len(new) >= {n} THEN list_concat(covered, new) ELSE covered END, len(new)::BIGINT
+      FROM (SELECT r.pos, covered, list_filter(r.qs, lambda q: NOT list_contains(covered, q)) AS new FROM step JOIN ranked r ON r.pos = step.pos + 1)),
+    best AS (SELECT r.txt, len(r.qs)::BIGINT AS weight, gain, row_number() OVER (ORDER BY gain DESC, len(r.qs) DESC, r.txt) AS bit FROM step JOIN ranked r USING (pos) WHERE gain >= {n})
+    SELECT (bit - 1)::INT AS bit, txt AS text, weight, gain FROM best WHERE bit <= {most}"""
+
+
+@query("wl_features", _features_sql(FULL, 8, 15))
 def features(spark, sf_dir):
     return analyzer.features_frame(spark, analyzer.analyze(workload.generate(100, 1), 15, 8, ("o_orderdate", "l_shipdate")))
 
 
 def _chosen():
-    return analyzer.drop_redundant(MINE, analyzer.mine(MINE, MIN, 3), MIN)
+    return analyzer.drop_redundant(MINE, analyzer.mine(MINE, MIN), MIN)
 
 
 _CHOSEN = _chosen()
@@ -139,11 +179,15 @@ def weights(spark, sf_dir):
     return spark.createDataFrame([(n, c.queries.bit_count()) for n, c in enumerate(_CHOSEN)], "feature int, weight long")
 
 
-@query("wl_closed_sets", _SETS_SQL.format(tx=_tx_sql(MINE, MINE.augmented()), n=MIN).replace("SELECT a::VARCHAR AS items", ", every AS (SELECT [a] AS s, freq FROM one UNION ALL SELECT [a, b], freq FROM two UNION ALL SELECT [a, b, c], freq FROM three) SELECT array_to_string(s, ',') AS items FROM every x WHERE NOT EXISTS (SELECT 1 FROM every y WHERE y.freq = x.freq AND len(y.s) > len(x.s) AND list_has_all(y.s, x.s)) --").split("--")[0])
+def _no_superset(more: str) -> str:
+    return "WITH RECURSIVE " + _SETS.format(tx=_tx_sql(MINE, MINE.augmented()), n=MIN) + f" SELECT array_to_string(s, ',') AS items FROM sets x WHERE NOT EXISTS (SELECT 1 FROM sets y WHERE len(y.s) > len(x.s) AND list_has_all(y.s, x.s){more})"
+
+
+@query("wl_closed_sets", _no_superset(" AND len(y.qs) = len(x.qs)"))
 def closed_sets(spark, sf_dir):
-    return spark.createDataFrame([(",".join(map(str, s)),) for s in analyzer.closed(analyzer.mine(MINE, MIN, 3, reduced=False))], "items string")
+    return spark.createDataFrame([(",".join(map(str, s)),) for s in analyzer.closed(analyzer.mine(MINE, MIN, reduced=False))], "items string")
 
 
-@query("wl_maximal_sets", _SETS_SQL.format(tx=_tx_sql(MINE, MINE.augmented()), n=MIN).replace("SELECT a::VARCHAR AS items", ", every AS (SELECT [a] AS s FROM one UNION ALL SELECT [a, b] FROM two UNION ALL SELECT [a, b, c] FROM three) SELECT array_to_string(s, ',') AS items FROM every x WHERE NOT EXISTS (SELECT 1 FROM every y WHERE len(y.s) > len(x.s) AND list_has_all(y.s, x.s)) --").split("--")[0])
+@query("wl_maximal_sets", _no_superset(""))
 def maximal_sets(spark, sf_dir):
-    return spark.createDataFrame([(",".join(map(str, s)),) for s in analyzer.maximal(analyzer.mine(MINE, MIN, 3, reduced=False))], "items string")
+    return spark.createDataFrame([(",".join(map(str, s)),) for s in analyzer.maximal(analyzer.mine(MINE, MIN, reduced=False))], "items string")

@@ -9,8 +9,10 @@ from pyspark.sql import functions as F
 from skipblocks import layouts, maintenance
 from skipblocks import predicates as P
 from skipblocks.plans.blocking import SIX
+from skipblocks.layouts import BlockedTable
 from skipblocks.plans.registry import query
 from skipblocks.reduction import year_key
+from skipblocks.storage import fresh
 from skipblocks.tables import WIDE_SQL, wide
 
 RANGES = ("o_orderdate", "l_quantity", "l_returnflag")
@@ -77,3 +79,38 @@ def update_check(spark, sf_dir):
 @query("mt_update_invalidate", _UPDATED)
 def update_invalidate(spark, sf_dir):
     return _answer(maintenance.update(_base(spark, sf_dir, wide(spark, sf_dir)), _GONE, {"l_returnflag": F.lit("R")}, "invalidate"))
+
+
+@query("mt_reopen", _WHOLE)
+def reopen(spark, sf_dir):
+    """A table from what is stored alone: features, vectors, ranges and versions, after an insert."""
+    old, new = _parts(spark, sf_dir)
+    path = fresh(spark, "catalog")
+    maintenance.insert(_base(spark, sf_dir, old), new).save(path)
+    return _answer(BlockedTable.open(spark, path))
+
+
+@query("mt_deferred", _WHOLE)
+def deferred(spark, sf_dir):
+    """A partition that waits as tail blocks answers queries like any other."""
+    old, new = _parts(spark, sf_dir)
+    return _answer(maintenance.add_partition(_base(spark, sf_dir, old), new, defer=True))
+
+
+def _sql(spark, sf_dir, text):
+    return _base(spark, sf_dir, wide(spark, sf_dir)).sql(text)
+
+
+def _with_sql(name: str, text: str) -> None:
+    """SQL over the blocked table against the same SQL over the plain one."""
+
+    @query(name, f"WITH blocked AS ({WIDE_SQL}) {text}")
+    def run(spark, sf_dir):
+        return _sql(spark, sf_dir, text)
+
+
+_with_sql("sk_sql_union", "SELECT 'R' AS side, count(*) AS n FROM blocked WHERE l_returnflag = 'R' AND l_quantity < 10 UNION ALL SELECT 'ASIA' AS side, count(*) AS n FROM blocked WHERE r_name = 'ASIA'")
+_with_sql("sk_sql_full_join", "SELECT count(*) AS n, count(a.k) AS n_left, count(b.k) AS n_right FROM (SELECT l_orderkey AS k FROM blocked WHERE l_returnflag = 'R' AND r_name = 'ASIA') a FULL JOIN (SELECT l_orderkey AS k FROM blocked WHERE c_mktsegment = 'BUILDING' AND l_quantity < 5) b ON a.k = b.k")
+_with_sql("sk_sql_aggregate", "SELECT l_returnflag, n FROM (SELECT l_returnflag, count(*) AS n FROM blocked WHERE l_quantity < 24 GROUP BY l_returnflag) g WHERE n > 5 AND l_returnflag <> 'N'")
+_with_sql("sk_sql_renamed", "SELECT count(*) AS n FROM (SELECT l_linestatus AS l_returnflag, r_name AS c_mktsegment FROM blocked) r WHERE l_returnflag = 'F' AND c_mktsegment = 'ASIA'")
+_with_sql("sk_sql_subquery", "SELECT count(*) AS n FROM blocked WHERE r_name = 'ASIA' AND l_orderkey IN (SELECT l_orderkey FROM blocked WHERE l_returnflag = 'R') AND l_quantity < (SELECT max(l_quantity) FROM blocked WHERE l_linestatus = 'O')")

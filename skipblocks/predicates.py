@@ -298,3 +298,31 @@ def fuse(p: Predicate) -> Predicate:
 
 def all_true(columns: list[Column]) -> Column:
     return reduce(lambda a, b: a & b, columns, F.lit(True))
+
+
+_KINDS = {k.__name__: k for k in (In, Range, Like, NotNull, NotEqual, Compare, Call, Opaque)}
+
+
+def _value_out(v):
+    if isinstance(v, tuple):
+        return [_value_out(x) for x in v]
+    return {"time": v.isoformat(), "date": not isinstance(v, datetime)} if isinstance(v, date) else v
+
+
+def _value_in(v):
+    if isinstance(v, list):
+        return tuple(map(_value_in, v))
+    if isinstance(v, dict):
+        return date.fromisoformat(v["time"]) if v["date"] else datetime.fromisoformat(v["time"])
+    return v
+
+
+def to_plain(c: Conjunction) -> dict:
+    """A conjunction as lists, numbers and strings, for storing."""
+    literal = lambda x: {"kind": type(x).__name__} | {k: _value_out(v) for k, v in vars(x).items()}
+    return {"predicates": [[literal(x) for x in p.literals] for p in c.predicates], "unsatisfiable": c.unsatisfiable}
+
+
+def from_plain(plain: dict) -> Conjunction:
+    literal = lambda x: _KINDS[x["kind"]](**{k: _value_in(v) for k, v in x.items() if k != "kind"})
+    return Conjunction(tuple(Predicate(tuple(literal(x) for x in p)) for p in plain["predicates"]), plain["unsatisfiable"])

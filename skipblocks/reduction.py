@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from skipblocks.features import to_words
+
 
 def month_key(column: str) -> Column:
     return F.date_format(F.col(column), "yyyy-MM")
@@ -29,15 +31,40 @@ def distinct_vectors(featurized: DataFrame, name: str = "fv", exact: bool = True
     return featurized.agg((F.countDistinct if exact else F.approx_count_distinct)(name)).first()[0]
 
 
+def joined_vectors(counts: DataFrame, name: str) -> Column:
+    """An aggregate: the OR of vectors, which are longs or arrays of them."""
+    if dict(counts.dtypes)[name] == "bigint":
+        return F.bit_or(name)
+    words = counts.select(F.max(F.size(name))).first()[0] or 1
+    return F.array(*[F.bit_or(F.col(name)[k]) for k in range(words)])
+
+
+def masked(vector: Column, mask: int, words: bool) -> Column:
+    if not words:
+        return vector.bitwiseAND(F.lit(mask))
+    return F.transform(vector, lambda w, k: w.bitwiseAND(F.array(*[F.lit(m) for m in to_words(mask, max(1, mask.bit_length()))] + [F.lit(0).cast("long")] * 8)[k]))
+
+
 def mask_to_limit(counts: DataFrame, weights: tuple[int, ...], most: int) -> DataFrame:
     """Where a partition has more vectors than ``most``, those that differ only in the lightest features are put in one
-    start group: (part_key, fv, n, start). A group's vector for clustering is the OR of its vectors."""
-    out = counts.withColumn("start", F.col("fv"))
-    kept = (1 << len(weights)) - 1
-    for k in sorted(range(len(weights)), key=lambda k: weights[k]):
-        worst = out.groupBy("part_key").agg(F.countDistinct("start").alias("n")).agg(F.max("n")).first()[0] or 0
-        if worst <= most:
-            break
-        kept &= ~(1 << k)
-        out = counts.withColumn("start", F.col("fv").bitwiseAND(F.lit(kept)))
-    return out
+    start group: (part_key, fv, n, start). A group's vector for clustering is the OR of its vectors. Features are left
+    out by halves of what is still open, so few passes are made."""
+    words = dict(counts.dtypes)["fv"] != "bigint"
+    order = sorted(range(len(weights)), key=lambda k: weights[k])
+    full = (1 << len(weights)) - 1
+
+    def grouped(left_out: int) -> DataFrame:
+        mask = full
+        for k in order[:left_out]:
+            mask &= ~(1 << k)
+        return counts.withColumn("start", masked(F.col("fv"), mask, words))
+
+    def fits(left_out: int) -> bool:
+        worst = grouped(left_out).groupBy("part_key").agg(F.countDistinct("start").alias("n")).agg(F.max("n")).first()[0]
+        return (worst or 0) <= most
+
+    low, high = 0, len(order)  # leaving all out gives one group
+    while low < high:
+        middle = (low + high) // 2
+        low, high = (low, middle) if fits(middle) else (middle + 1, high)
+    return grouped(low)

@@ -112,3 +112,70 @@ def test_zipf_and_catalog_size():
     assert round(workload.zipf_share(1, 5, 3.0), 3) == 0.843
     blocks, size = size_estimate(100 * 10**12, 128 * 10**6, 128)
     assert blocks < 1_000_000 and 12.4e6 < size < 13.2e6
+
+
+def test_sets_of_any_size_are_mined(spark):
+    """Five conditions that always come together: the strictest feature holds them all, in every engine."""
+    log = [workload.Query(k, "q", P.conjunction(*[P.eq(c, 1) for c in "abcde"])) for k in range(6)] + [workload.Query(6 + k, "q", P.conjunction(P.eq("a", 1))) for k in range(6)]
+    w = analyzer.Workload(log)
+    best = analyzer.analyze(log, 10, 4).features
+    assert {len(f.filter.predicates) for f in best} == {1, 5}
+    sets = analyzer.mine(w, 4)
+    assert len(sets) == 31 and max(map(len, sets)) == 5
+    tx = analyzer.transactions(spark, w)
+    for found in (analyzer.mine_levelwise(tx, 4), analyzer.mine_fpgrowth(tx, 4)):
+        assert {tuple(r["items"]): r["freq"] for r in found.collect()} == {s: b.bit_count() for s, b in sets.items()}
+
+
+def test_many_vectors_in_one_partition(spark):
+    """Past the bound, vectors that differ only in light features start as one; every row keeps a block that covers it."""
+    rng = random.Random(6)
+    vectors = rng.sample(range(1 << 16), 20_000)
+    weights = [1 + k for k in range(16)]
+    counts = spark.createDataFrame([("p", v, 1 + v % 3) for v in vectors], "part_key string, fv long, n long")
+    made = clustering.bottom_up(counts, weights, 400, most_vectors=1000).collect()
+    assert sorted(r.fv for r in made) == sorted(vectors)
+    rows = {}
+    for r in made:
+        assert r.fv & ~r.union_vec == 0
+        rows[r.block_no] = rows.get(r.block_no, 0) + 1 + r.fv % 3
+    assert all(rows[r.block_no] == r.block_rows for r in made) and sorted(rows.values())[1] >= 400
+    words = counts.selectExpr("part_key", "array(fv) AS fv", "n")
+    again = clustering.bottom_up(words, weights, 400, most_vectors=1000).collect()
+    assert {r.fv[0]: r.block_no for r in again} == {r.fv: r.block_no for r in made}
+
+
+def test_planning_by_arrays_is_block_by_block():
+    from datetime import datetime
+
+    rng = random.Random(8)
+    fs = FeatureSet(tuple(Feature(P.conjunction(P.eq("s", c)), 1) for c in "abc"))
+
+    def zone():
+        if rng.random() < 0.1:
+            return None, None, 3
+        return tuple(sorted(rng.choices("abcdef", k=2))) + (0,)
+
+    blocks = []
+    for k in range(300):
+        ranges = {"s": zone(), "x": tuple(sorted(rng.choices(range(50), k=2))) + (0,), "t": tuple(sorted(datetime(2024, 1, rng.randint(1, 28)) for _ in range(2))) + (0,)}
+        for c in list(ranges):
+            if rng.random() < 0.1:
+                del ranges[c]
+        blocks.append(BlockRef(str(k), f"p{k % 7}", k, k, 0, rng.randrange(8), ranges))
+    cat = BlockCatalog({1: fs}, blocks)
+    for _ in range(200):
+        q = P.conjunction(*rng.sample([P.eq("s", rng.choice("abcz")), P.isin("s", ("a", "f")), P.cmp("x", "<", rng.randrange(50)), P.between("x", 10, 20, True), P.cmp("t", ">", datetime(2024, 1, rng.randint(1, 28))), P.any_of(P.eq("x", 3), P.eq("s", "b")), P.cmp("s", "<", "c"), P.colcmp("s", "<", "x")], rng.randint(0, 4)))
+        want = [b for b in blocks if not q.unsatisfiable and skipping.passes(b.union, skipping.query_vector(q, fs), fs.full) and skipping.range_check(q, b.ranges)]
+        assert list(skipping.plan_scan(cat, q, None, ("feature", "range")).blocks) == want
+
+
+def test_filters_as_plain_values():
+    from datetime import date, datetime
+
+    from skipblocks.predicates import from_plain, to_plain
+
+    c = P.conjunction(P.isin("a", (1, 2.5)), P.between("t", datetime(2024, 1, 1), datetime(2024, 2, 1), True), P.cmp("d", ">", date(2024, 1, 1)), P.like("s", "x%"), P.udf("f", "a", "b", duck="g"), P.any_of(P.eq("a", "it's"), P.cmp("b", "<>", 3)), P.colcmp("a", "<", "b"))
+    import json
+
+    assert from_plain(json.loads(json.dumps(to_plain(c)))) == c
