@@ -3,6 +3,7 @@
 Edges are first thinned where they lie: each task keeps a spanning forest of what it reads. Then every node's larger
 neighbours are tied to its smallest one, and its smaller ones too, until nothing moves. Minima are aggregated before
 they are shuffled and the join on a hub's key can be split, so a hub costs no single task its whole neighbourhood.
+Edges that are no more than one task keeps when it thins are joined by one task, which ends the rounds.
 """
 
 from __future__ import annotations
@@ -57,12 +58,17 @@ def _stars(forest: Forest) -> pa.RecordBatch:
 
 def components(edges: DataFrame, most_rounds: int = 60, thin_nodes: int = 500_000) -> DataFrame:
     """(node, root) for each node that an edge touches; root is the component's smallest node. edges: two columns of
-    longs; loops, repeats and both directions are fine; edges with a null are left out. No edges: no rows."""
+    longs; loops, repeats and both directions are fine; edges with a null are left out. No edges: no rows.
+
+    thin_nodes bounds what a task holds: the nodes of a forest while thinning, and the edges, counted first, of the last task."""
     a, b = edges.columns
     kept = edges.select(F.col(a).cast("long").alias("u"), F.col(b).cast("long").alias("v")).where("u is not null and v is not null and u <> v")
     now = materialize(kept.mapInArrow(_thin(thin_nodes), "u long, v long"), "edges")  # u > v
-    seen = None
+    seen, left = None, now.count()
     for _ in range(most_rounds):
+        if left <= thin_nodes:
+            now = materialize(now.coalesce(1).mapInArrow(_thin(2 * thin_nodes), "u long, v long"), "edges")
+            break
         both = now.union(now.select("v", "u"))
         low = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
@@ -72,7 +78,7 @@ def components(edges: DataFrame, most_rounds: int = 60, thin_nodes: int = 500_00
         mark = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if mark == seen:
             break
-        seen = mark
+        seen, left = mark, mark[0]
     else:
         raise RuntimeError("components did not settle")
     return now.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("root")).union(now.select("v", "v").distinct())

@@ -527,10 +527,11 @@ def test_code_recall():
     assert hit >= 0.97 * 400
 
 
-def test_components(spark):
+@pytest.mark.parametrize("thin_nodes", [5, 40, 500_000])  # rounds to the end, rounds and a last task, a last task alone
+def test_components(spark, thin_nodes):
     rng = random.Random(7)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(200)] + [(1000 + k, 1001 + k) for k in range(60)] + [(5000, k) for k in range(5001, 5300)] + [(None, 3), (4, 4)]
-    got = {r.node: r.root for r in graph.components(spark.createDataFrame(edges, "a long, b long"), thin_nodes=40).collect()}
+    got = {r.node: r.root for r in graph.components(spark.createDataFrame(edges, "a long, b long"), thin_nodes=thin_nodes).collect()}
     forest = graph.Forest()
     for a, b in edges:
         if a is not None and a != b:
