@@ -13,7 +13,8 @@ from pyspark.sql import functions as F
 from skipblocks import analyzer, blockmap, clustering, layouts, metrics
 from skipblocks.catalog import BlockCatalog, BlockRef
 from skipblocks.features import WORD, FeatureSet, featurize
-from skipblocks.reduction import count_vectors, day_key, month_key
+from skipblocks.reduction import count_vectors, day_key, month_key, year_key
+from skipblocks.storage import written
 from skipblocks.workload import Query
 
 #: Columns that the wide templates filter by value.
@@ -79,6 +80,43 @@ def compare_event_schemes(spark: SparkSession, events: DataFrame, train: Sequenc
     return metrics.report_frame(spark, rows)
 
 
+def compare_text_schemes(spark: SparkSession, df: DataFrame, train: Sequence[Query], test: Sequence[Query], min_rows: int, ranges_on: Sequence[str], max_features: int = 15) -> DataFrame:
+    """Files sorted by a column with its value ranges, feature blocks, and a full scan, over a table without coarse partitions."""
+    needed, fs = metrics.needed_rows(df, test), analyzer.analyze(train, max_features, 3)
+    blocks = feature_catalog(df, fs, min_rows, F.lit("all"), ranges_on)
+    parts = max(1, len(blocks.blocks))
+    ordered = range_catalog(df.repartitionByRange(parts, ranges_on[0]), F.spark_partition_id().cast("string"), ranges_on)
+    rows = metrics.scan_report(spark, "sorted_range", ordered, test, needed) + metrics.scan_report(spark, "feature_blocks", blocks, test, needed)
+    rows += metrics.scan_report(spark, "blocks_range_tier_only", blocks, test, needed, None, ("range",)) + metrics.scan_report(spark, "full_scan", blocks, test, needed, None, ())
+    return metrics.report_frame(spark, rows)
+
+
+def response_times(spark: SparkSession, df: DataFrame, train: Sequence[Query], test: Sequence[Query], min_rows: int, max_features: int = 15) -> DataFrame:
+    """(scheme, mode, ms, pct_of_full): a log's queries run to their end over layouts written alike. disk: from files.
+    memory: from a cached copy of the same files, whose batches are of a block's size and are skipped by block."""
+    ranges = ("o_orderdate", "l_shipdate", "l_quantity", "l_returnflag", "r_name", "c_mktsegment")
+    tables = {
+        "daily_range": layouts.range_layout(df, layouts.daily_key("o_orderdate"), ranges),
+        "feature_blocks": layouts.feature_blocks(df, wide_features(train, max_features), min_rows, "o_orderdate", year_key("o_orderdate"), ranges),
+    }
+    whole = written(df, "whole")
+    tiers = {"daily_range": ("range",), "feature_blocks": ("partition", "feature", "range")}
+    found = [("full_scan", "disk", metrics.time_queries([whole.where(q.filter.to_column()) for q in test]))]
+    found += [(n, "disk", metrics.time_queries([t.scan(q.filter, tiers[n]) for q in test])) for n, t in tables.items()]
+    with layouts.batches_of(spark, min_rows):
+        kept = whole.cache()
+        kept.count()
+        found.append(("full_scan", "memory", metrics.time_queries([kept.where(q.filter.to_column()) for q in test])))
+        kept.unpersist()
+        for n, t in tables.items():
+            kept = t.keyed().cache()
+            kept.count()
+            found.append((n, "memory", metrics.time_queries([t.scan_cached(kept, q.filter, tiers[n]) for q in test])))
+            kept.unpersist()
+    full = {mode: ms for n, mode, ms in found if n == "full_scan"}
+    return spark.createDataFrame([(n, mode, ms, 100.0 * ms / max(1, full[mode])) for n, mode, ms in found], "scheme string, mode string, ms long, pct_of_full double")
+
+
 def event_features(train: Sequence[Query], max_features: int = 40, min_queries: int = 5) -> FeatureSet:
     return analyzer.analyze(train, max_features, min_queries, ("ts",))
 

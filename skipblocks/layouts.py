@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 from collections.abc import Sequence
+from contextlib import contextmanager
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -55,6 +56,29 @@ class BlockedTable:
     def all_rows(self) -> DataFrame:
         return self.read(self.plan(Conjunction(())))
 
+    def keyed(self) -> DataFrame:
+        """All rows in the order of their files, each with the place of its file, ``_block``: what is cached to be scanned
+        from memory. Batches of a cache know the least and greatest value of each column."""
+        return self.all_rows().withColumn("_block", _place(F.col("_metadata.file_path"))).sortWithinPartitions("_block")
+
+    def scan_cached(self, kept: DataFrame, query: Conjunction, tiers: Sequence[str] = TIERS) -> DataFrame:
+        """The rows of a filter from a cached ``keyed``: blocks to read become ranges of places, which skip batches."""
+        wanted = {b.path for b in self.plan(query, tiers).blocks}
+        runs: list[list[str]] = []
+        open_run = False
+        for path, place in sorted(((b.path, "/".join(b.path.split("/")[-3:])) for b in self.catalog.blocks), key=lambda x: x[1].encode()):
+            if path not in wanted:
+                open_run = False
+            elif open_run:
+                runs[-1][1] = place
+            else:
+                runs.append([place, place])
+                open_run = True
+        spans = [(F.col("_block") >= a) & (F.col("_block") <= b) for a, b in runs] or [F.lit(False)]
+        while len(spans) > 1:  # a flat tree, however many runs there are
+            spans = [spans[k] | spans[k + 1] if k + 1 < len(spans) else spans[k] for k in range(0, len(spans), 2)]
+        return kept.where(spans[0]).where(query.to_column()).drop("_block")
+
     def sql(self, text: str, name: str = "blocked", tiers: Sequence[str] = TIERS) -> DataFrame:
         """A query over the table, called ``name`` in it. It is planned over an empty stand-in first: every scan has its own
         filter then, and the blocks that any of the scans may need take the stand-in's place. All filters stay in the
@@ -88,6 +112,23 @@ class BlockedTable:
         return layout_value([(b.union, b.n_rows) for b in self.catalog.blocks], self.catalog.current.weights)
 
 
+def _place(path: Column) -> Column:
+    """The end of a file's path that tells blocks of a table apart."""
+    return F.substring_index(path, "/", -3)
+
+
+@contextmanager
+def batches_of(spark: SparkSession, rows: int):
+    """Caches filled within hold batches of so many rows; the session's setting is given back."""
+    name = "spark.sql.inMemoryColumnarStorage.batchSize"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(max(1, rows)))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 def write_blocks(routed: DataFrame, root: str, columns: list[str], blocks: int, mode: str = "overwrite", bloom_on: Sequence[str] = (), values: int = 0) -> None:
     """Every block a folder of its own, written by the task that got it. routed: part_key, block_no, split, columns.
     bloom_on: columns whose Bloom filters, for so many values, go into the files; scans by equality look into them.

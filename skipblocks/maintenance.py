@@ -118,3 +118,8 @@ def decay(table: BlockedTable) -> float:
     packed = sum(b.n_rows for b in table.catalog.blocks if b.state != TAIL) or rows
     now = table.value() / max(rows, 1)
     return now / (table.built_value / max(packed, 1)) if table.built_value else 1.0
+
+
+def rebuild_if(table: BlockedTable, least: float = 0.9, fs: FeatureSet | None = None) -> BlockedTable:
+    """Blocks are made again once the layout has decayed below a share of its value."""
+    return rebuild(table, fs) if decay(table) < least else table

@@ -90,7 +90,7 @@ EVENT_ANSWERS = {
     "log_g1": "SELECT CAST(HOUR(ts) AS INT) AS h, COUNT(*) AS n FROM t GROUP BY HOUR(ts)",
     "log_g2": "SELECT event_type, COUNT(*) AS n, CAST(SUM(CAST(value AS DECIMAL(18,2))) AS DOUBLE) AS total FROM t GROUP BY event_type",
     "log_g3": "SELECT event_id, ts, value FROM t ORDER BY ts DESC, event_id LIMIT 20",
-    "log_g4": "SELECT COUNT(*) AS n, MIN(value) AS lo, MAX(value) AS hi FROM t",
+    "log_g4": "SELECT COUNT(*) AS n, MIN(value) AS lo, MAX(value) AS hi, CAST(ROUND(PERCENTILE_CONT(0.5) WITHIN GROUP (ORDER BY value), 4) AS DOUBLE) AS median, CAST(ROUND(PERCENTILE_CONT(0.9) WITHIN GROUP (ORDER BY value), 4) AS DOUBLE) AS p90 FROM t",
     "log_g5": "SELECT COUNT(DISTINCT user_id) AS users FROM t",
     "log_g6": "SELECT user_id, COUNT(*) AS n FROM t GROUP BY user_id ORDER BY n DESC, user_id LIMIT 10",
     "log_g7": "SELECT COUNT(*) AS n FROM t",

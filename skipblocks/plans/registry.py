@@ -6,7 +6,7 @@ from importlib import import_module
 
 _QUERIES: dict = {}
 _SQL: dict[str, str] = {}
-_MODULES = ("plans.analysis", "plans.blocking", "plans.answers", "plans.upkeep", "plans.studies", "operators.scans", "operators.relational", "operators.scalars", "streaming.streams", "functions.registered")
+_MODULES = ("plans.analysis", "plans.blocking", "plans.answers", "plans.upkeep", "plans.studies", "plans.further", "operators.scans", "operators.relational", "operators.scalars", "streaming.streams", "functions.registered")
 
 
 def query(name: str, sql: str | None = None):

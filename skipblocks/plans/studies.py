@@ -40,7 +40,7 @@ def x3(spark, sf_dir):
 @query("x4_max_features")
 def x4(spark, sf_dir):
     df = _wide(spark, sf_dir)
-    return experiments.sweep_features(spark, df, workload.generate(100, 1), workload.generate(10, 2), (1, 5, 10, 15, 20, 30), _min_rows(df))
+    return experiments.sweep_features(spark, df, workload.generate(100, 1), workload.generate(10, 2), (1, 2, 5, 10, 15, 20, 30, 40), _min_rows(df))
 
 
 @query("x5_time_breakdown")

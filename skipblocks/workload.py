@@ -152,6 +152,25 @@ def event_log(n: int, seed: int = 42, days: Sequence[int] = tuple(range(24, 31))
     return out
 
 
+def text_log(table: str, n: int, seed: int, phrases: Sequence[str] = ()) -> list[Query]:
+    """A log of string and function filters over a text, page, conversation or vector table; constants by Zipf's law.
+    phrases: what documents are searched for."""
+    rng = random.Random(seed)
+    languages, sources = ("en", "de", "fr", "es", "zh"), tuple(f"src{k}" for k in range(10))
+    known = {
+        "documents": [
+            lambda: [P.eq("lang", draw(rng, languages, 1))],
+            lambda: [P.isin("source", (draw(rng, sources, 1), draw(rng, sources, 1))), P.cmp("n_chars", ">", draw(rng, (1000, 2000), 1))],
+            lambda: [P.like("text", "%License%")],
+            *([lambda: [P.like("text", f"%{draw(rng, phrases, 1.5)}%")]] if phrases else []),
+        ],
+        "pages": [lambda: [P.like("url", "https://%"), P.like("url", f"%/{draw(rng, languages, 1)}/%")], lambda: [P.like("url", f"%/{draw(rng, languages, 1)}/%")]],
+        "conversations": [lambda: [P.eq("role", draw(rng, ("assistant", "user", "system"), 1)), P.cmp("length(text)", ">", draw(rng, (200, 400), 1))]],
+        "embeddings": [lambda: [P.eq("label", draw(rng, range(10), 1)), P.udf("leans_up", "embedding")], lambda: [P.udf("leans_up", "embedding")]],
+    }[table]
+    return [Query(k, table, P.conjunction(*draw(rng, known, 0.5)()), datetime(2024, 1, 1) + timedelta(minutes=k)) for k in range(n)]
+
+
 def frame(spark: SparkSession, log: list[Query]) -> DataFrame:
     """(query_id, template, arrival, predicates array of text)."""
     return spark.createDataFrame([(q.query_id, q.template, q.arrival, [p.text for p in q.filter.predicates]) for q in log], "query_id long, template string, arrival timestamp_ntz, predicates array<string>")
