@@ -61,23 +61,31 @@ class BlockedTable:
         from memory. Batches of a cache know the least and greatest value of each column."""
         return self.all_rows().withColumn("_block", _place(F.col("_metadata.file_path"))).sortWithinPartitions("_block")
 
-    def scan_cached(self, kept: DataFrame, query: Conjunction, tiers: Sequence[str] = TIERS) -> DataFrame:
-        """The rows of a filter from a cached ``keyed``: blocks to read become ranges of places, which skip batches."""
+    def scan_cached(self, kept: DataFrame, query: Conjunction, tiers: Sequence[str] = TIERS, most_runs: int = 16) -> DataFrame:
+        """The rows of a filter from a cached ``keyed``: blocks to read become ranges of places, which skip batches.
+        most_runs: every row read is tested by all ranges, so the narrowest gaps between ranges are read along beyond that."""
         wanted = {b.path for b in self.plan(query, tiers).blocks}
-        runs: list[list[str]] = []
-        open_run = False
-        for path, place in sorted(((b.path, "/".join(b.path.split("/")[-3:])) for b in self.catalog.blocks), key=lambda x: x[1].encode()):
-            if path not in wanted:
-                open_run = False
-            elif open_run:
-                runs[-1][1] = place
+        ordered = sorted((("/".join(b.path.split("/")[-3:]), b.path in wanted, b.n_rows) for b in self.catalog.blocks), key=lambda x: x[0].encode())
+        runs: list[tuple[str, str]] = []
+        gaps: list[int] = []  # rows before each run but the first
+        gap, last = 0, False
+        for place, take, n in ordered:
+            if not take:
+                gap += n
+            elif last:
+                runs[-1] = (runs[-1][0], place)
             else:
-                runs.append([place, place])
-                open_run = True
-        spans = [(F.col("_block") >= a) & (F.col("_block") <= b) for a, b in runs] or [F.lit(False)]
-        while len(spans) > 1:  # a flat tree, however many runs there are
-            spans = [spans[k] | spans[k + 1] if k + 1 < len(spans) else spans[k] for k in range(0, len(spans), 2)]
-        return kept.where(spans[0]).where(query.to_column()).drop("_block")
+                gaps += [gap] if runs else []
+                runs.append((place, place))
+            gap, last = 0 if take else gap, take
+        widest = set(sorted(range(len(gaps)), key=lambda k: -gaps[k])[: most_runs - 1])
+        merged = runs[:1]
+        for k, run in enumerate(runs[1:]):
+            merged = [*merged, run] if k in widest else [*merged[:-1], (merged[-1][0], run[1])]
+        span = F.lit(False)
+        for low, high in merged:
+            span = span | F.col("_block").between(low, high)
+        return kept.where(span).where(query.to_column()).drop("_block")
 
     def sql(self, text: str, name: str = "blocked", tiers: Sequence[str] = TIERS) -> DataFrame:
         """A query over the table, called ``name`` in it. It is planned over an empty stand-in first: every scan has its own

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from skipblocks import experiments, metrics, tuning, workload
 from skipblocks.plans.registry import query
+from skipblocks.storage import written
 from skipblocks.tables import load, wide
 
 
@@ -13,8 +14,8 @@ def _min_rows(df, parts: int = 80, share: float = 0.0065) -> int:
 
 
 def _wide(spark, sf_dir):
-    """The wide view as a table that the session keeps: sweeps read it many times."""
-    return wide(spark, sf_dir).cache()
+    """The wide view written once, as sweeps read it many times; scans of it read the columns that they need."""
+    return written(wide(spark, sf_dir), "wide")
 
 
 @query("x1_schemes_uniform")

@@ -4,6 +4,7 @@ from skipblocks import layouts, maintenance, workload
 from skipblocks import predicates as P
 from skipblocks.catalog import BlockCatalog
 from skipblocks.features import Feature, FeatureSet, featurize
+from skipblocks.parsing import parse_filter
 from skipblocks.plans.blocking import SIX
 from skipblocks.reduction import count_vectors, year_key
 from skipblocks.tables import wide
@@ -170,3 +171,24 @@ def test_compaction_waits_for_fifty_blocks(spark):
     packed = maintenance.compact_if(many)
     assert not maintenance.tail_blocks(packed) and packed.all_rows().count() == 1020
     assert maintenance.decay(t) == pytest.approx(1) and maintenance.decay(more) <= 1.01
+
+
+def test_cached_scan_is_the_scan(spark, table):
+    """Rows from memory are those from files, with any number of ranges of places, and from none."""
+    before = spark.conf.get("spark.sql.inMemoryColumnarStorage.batchSize")
+    with layouts.batches_of(spark, 50):
+        kept = table.keyed().cache()
+        for text in ("l_returnflag = 'R' AND l_quantity < 10", "r_name = 'ASIA'", "l_quantity < 0"):
+            want = sorted(map(str, table.scan(text).select("l_orderkey", "l_linenumber").collect()))
+            for runs in (1, 2, 16, 1000):
+                got = table.scan_cached(kept, parse_filter(spark, text), most_runs=runs)
+                assert got.columns == table.schema.names
+                assert sorted(map(str, got.select("l_orderkey", "l_linenumber").collect())) == want
+        kept.unpersist()
+    assert spark.conf.get("spark.sql.inMemoryColumnarStorage.batchSize") == before
+
+
+def test_rebuild_waits_for_decay(table):
+    assert maintenance.rebuild_if(table, 0.9) is table
+    built = maintenance.rebuild_if(table, 1.1)
+    assert built is not table and built.catalog.n_rows == table.catalog.n_rows
