@@ -37,6 +37,8 @@ SIDE = 17  # bytes beside an anchor's that a string shares on one side at least,
 SEGMENT = 1 << 20
 #: Leading bytes, taken by hash from the sampled ones, that the splitters of each range are chosen from, at most.
 SAMPLE = 200
+#: Compression of texts and suffixes that are shuffled: texts of 67 MB come to 27.6 MB, at level 1 to 29.0.
+LEVEL = 6
 #: Bytes of texts for each range, about.
 RANGE_BYTES = 32 << 20
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
@@ -362,7 +364,7 @@ def _suffixes(length: int, splitters: np.ndarray, parts: int):
             for lo, hi in zip(b.tolist(), np.append(b[1:], len(part)).tolist(), strict=True):
                 s = stay[lo:hi]
                 payload = b"".join((len(s).to_bytes(8, "little"), kid[s].tobytes(), doc[s].tobytes(), place[s].tobytes(), most[s].astype(np.uint8).tobytes(), least[s].astype(np.uint8).tobytes(), right[s].tobytes(), left[s].tobytes()))
-                out.append((int(part[lo]), False, zstandard.ZstdCompressor(level=1).compress(payload)))
+                out.append((int(part[lo]), False, zstandard.ZstdCompressor(level=LEVEL).compress(payload)))
             for k in range(0, len(out), 500):
                 yield _out(out[k : k + 500])
 
@@ -410,7 +412,7 @@ def _spans(length: int, parts: int):
 
 
 def _packed(batches):
-    squeeze = zstandard.ZstdCompressor(level=1)
+    squeeze = zstandard.ZstdCompressor(level=LEVEL)
     for b in slices(batches):
         texts = [squeeze.compress(t) for t in b.column(2).to_pylist()]
         yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(texts, pa.binary()), *b.columns[3:]], names=b.schema.names)
